@@ -2,15 +2,21 @@
 
 from __future__ import annotations
 
+from cellweave.llm.fingerprints import op6_fingerprints
+from cellweave.llm.language_id import op1_language_id
 from cellweave.llm.pii import op9_pii
+from cellweave.llm.piece_sampling import op7_piece_sampling
 from cellweave.llm.source_mix import op3_source_mix
 from cellweave.llm.token_counts import op2_token_counts
 
 
 def queries() -> dict:
     return {
+        "op1_language_id": op1_language_id,
         "op2_token_counts": op2_token_counts,
         "op3_source_mix": op3_source_mix,
+        "op6_fingerprints": op6_fingerprints,
+        "op7_piece_sampling": op7_piece_sampling,
         "op9_pii": op9_pii,
     }
 
