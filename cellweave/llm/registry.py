@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from cellweave.llm.fingerprints import op6_fingerprints
 from cellweave.llm.language_id import op1_language_id
+from cellweave.llm.metric_search import OP8_SQL, op8_metric_search
 from cellweave.llm.pii import op9_pii
 from cellweave.llm.piece_sampling import op7_piece_sampling
 from cellweave.llm.source_mix import op3_source_mix
@@ -17,9 +18,10 @@ def queries() -> dict:
         "op3_source_mix": op3_source_mix,
         "op6_fingerprints": op6_fingerprints,
         "op7_piece_sampling": op7_piece_sampling,
+        "op8_metric_search": op8_metric_search,
         "op9_pii": op9_pii,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op8_metric_search": OP8_SQL}
