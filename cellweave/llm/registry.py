@@ -5,6 +5,7 @@ from __future__ import annotations
 from cellweave.llm.fingerprints import op6_fingerprints
 from cellweave.llm.language_id import op1_language_id
 from cellweave.llm.metric_search import OP8_SQL, op8_metric_search
+from cellweave.llm.ngram_join import op10_ngram_join
 from cellweave.llm.pii import op9_pii
 from cellweave.llm.piece_sampling import op7_piece_sampling
 from cellweave.llm.source_mix import op3_source_mix
@@ -20,6 +21,7 @@ def queries() -> dict:
         "op7_piece_sampling": op7_piece_sampling,
         "op8_metric_search": op8_metric_search,
         "op9_pii": op9_pii,
+        "op10_ngram_join": op10_ngram_join,
     }
 
 
