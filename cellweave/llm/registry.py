@@ -7,6 +7,7 @@ from cellweave.llm.language_id import op1_language_id
 from cellweave.llm.metric_search import OP8_SQL, op8_metric_search
 from cellweave.llm.ngram_join import op10_ngram_join
 from cellweave.llm.pii import op9_pii
+from cellweave.llm.passage_dedup import op5_passage_dedup
 from cellweave.llm.piece_sampling import op7_piece_sampling
 from cellweave.llm.source_mix import op3_source_mix
 from cellweave.llm.token_counts import op2_token_counts
@@ -17,6 +18,7 @@ def queries() -> dict:
         "op1_language_id": op1_language_id,
         "op2_token_counts": op2_token_counts,
         "op3_source_mix": op3_source_mix,
+        "op5_passage_dedup": op5_passage_dedup,
         "op6_fingerprints": op6_fingerprints,
         "op7_piece_sampling": op7_piece_sampling,
         "op8_metric_search": op8_metric_search,
