@@ -6,7 +6,7 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from cellweave.llm.common import arrow_text, components, mix64, settle, slices, text_or_empty, word_table
+from cellweave.llm.common import arrow_text, components, mix64, repeats, settle, slices, text_or_empty, word_table
 from cellweave.llm.minhash import Bands, near_duplicates
 
 LONG = 50  # words from which a line is a paragraph for near-duplicate search
@@ -131,18 +131,6 @@ def long_lines(docs: DataFrame) -> DataFrame:
     return docs.select(text_or_empty().alias("text")).mapInArrow(run, "uid long, text string")
 
 
-def repeats(found: DataFrame, keys: list[str]) -> DataFrame:
-    """Occurrences (keys, doc_id, text_hash, start, end) of what occurs more than once, with n and the first of them by (doc_id, text_hash, start).
-
-    Counts come from partial sums, so a passage that a third of all texts hold is no hot key; only repeated keys join back.
-    """
-    many = found.groupBy(*keys).agg(F.count("*").alias("n"), F.min("doc_id").alias("first_doc")).where("n > 1")
-    back = settle(found.join(many, keys), "repeats")
-    of_first = back.where(F.col("doc_id").eqNullSafe(F.col("first_doc"))).groupBy(*keys).agg(F.min("text_hash").alias("first_hash"))
-    start = back.join(of_first, keys).where(F.col("doc_id").eqNullSafe(F.col("first_doc")) & (F.col("text_hash") == F.col("first_hash"))).groupBy(*keys).agg(F.min("start").alias("first_start"))
-    return back.join(of_first, keys).join(start, keys)
-
-
 def repeated_spans(docs: DataFrame, bands: Bands = BANDS) -> DataFrame:
     """doc_id, text_hash, start, end, keeper (the doc_id that keeps the passage) of each passage or paragraph to be cut.
 
