@@ -98,12 +98,31 @@ def repeats(found: DataFrame, keys: list[str]) -> DataFrame:
     Counts come from partial sums, so a passage that a third of all texts hold is no hot key; only repeated keys join back.
     """
     many = found.groupBy(*keys).agg(F.count("*").alias("n"), F.min("doc_id").alias("first_doc")).where("n > 1")
-    back = settle(found.join(many, keys), "repeats")
+    many = settle(many, "repeated-keys")
+    back = settle(likely_among(found, keys[0], many, keys[0]).join(many, keys), "repeats")
     of_first = back.where(F.col("doc_id").eqNullSafe(F.col("first_doc"))).groupBy(*keys).agg(F.min("text_hash").alias("first_hash"))
     start = back.join(of_first, keys).where(F.col("doc_id").eqNullSafe(F.col("first_doc")) & (F.col("text_hash") == F.col("first_hash"))).groupBy(*keys).agg(F.min("start").alias("first_start"))
     return back.join(of_first, keys).join(start, keys)
 
 
+BITMAP_WORDS = 1 << 17
+
+
+def likely_among(rows: DataFrame, column: str, keys: DataFrame, key: str) -> DataFrame:
+    """The rows whose `column`, a 64-bit hash, may be among keys: a filter before a shuffle, never instead of the join.
+
+    Each key sets one bit of a bitmap of fixed size, and the bitmap, BITMAP_WORDS rows at most whatever the input, is
+    broadcast. With very many keys it lets more rows pass, and still loses none.
+    """
+    place = lambda c: F.col(c).bitwiseAND(F.lit(BITMAP_WORDS * 64 - 1))
+    low = lambda c: place(c).bitwiseAND(F.lit(63)).cast("int")
+    word = lambda c: F.shiftright(place(c), 6).cast("int")
+    bit = F.call_function("shiftleft", F.lit(1).cast("long"), low(key))
+    words = keys.select(word(key).alias("_word"), bit.alias("_bit")).groupBy("_word").agg(F.bit_or("_bit").alias("_bits"))
+    met = rows.withColumn("_word", word(column)).join(F.broadcast(words), "_word")
+    return met.where(F.call_function("shiftrightunsigned", F.col("_bits"), low(column)).bitwiseAND(F.lit(1)) == 1).select(*rows.columns)
+
+
 # ---- numpy, on the workers ----
 
 U = np.uint64

@@ -102,8 +102,9 @@ def with_next(docs: DataFrame, own: Column, rows_per_bucket: int = 4000) -> Data
             filled = 0
         number.append(max(len(firsts) - 1, 0))
         filled += counts.get(c, (0, 0))[0]
-    bucket = F.element_at(F.lit(number), cell + 1)
-    begins = F.element_at(F.lit([-1 if f is None else f for f in firsts]).cast("array<bigint>"), F.col("b") + 1) == F.col("doc_id")
+    listed = lambda xs, kind: F.split(F.lit(",".join(map(str, xs))), ",").cast(f"array<{kind}>")
+    bucket = F.element_at(listed(number, "int"), cell + 1)
+    begins = F.element_at(listed([low - 1 if f is None else f for f in firsts], "bigint"), F.col("b") + 1) == F.col("doc_id")
     h = F.xxhash64("text")
     wraps = F.col("doc_id").eqNullSafe(F.lit(first["doc_id"])) & (h == F.lit(first["h"]))
     last = len(firsts) - 1

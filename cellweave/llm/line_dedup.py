@@ -8,14 +8,13 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from cellweave.llm.common import components, repeats, settle, text_or_empty
+from cellweave.llm.common import components, likely_among, repeats, settle, text_or_empty
 
 SHINGLE = 10  # characters
 SIMILARITY = 0.8
 ROWS, BANDS = 3, 7  # a pair at 0.8 meets in some band with probability 0.993
 SHORT, OVERLAP = 80, 64  # lines under SHORT characters sign all shingles, those from OVERLAP on the ones at word starts: no pair of similarity 0.8 falls between
 SMALL = 8  # members up to which a bucket is compared pair by pair
-BITMAP_WORDS = 1 << 16
 
 EVERY = rf"(?s)(?=(.{{{SHINGLE}}}))"
 # At each run of characters below U+0250 without spaces, and at any other character.
@@ -76,7 +75,8 @@ def candidates(keyed: DataFrame) -> DataFrame:
     """
     met = settle(keyed.groupBy("key").agg(F.count("*").alias("n"), F.min("uid").alias("a"), F.max("uid").alias("b")).where("n > 1"), "line-buckets")
     two = met.where("n = 2 and a <> b").select("a", "b")
-    more = settle(keyed.join(met.where("n > 2").select("key", "n"), "key"), "line-members")
+    large = met.where("n > 2").select("key", "n")
+    more = settle(likely_among(keyed, "key", large, "key").join(large, "key"), "line-members")
     score = more.groupBy("uid").agg(F.sum("n").alias("score"), F.array_sort(F.collect_set(F.when(F.col("n") > SMALL, F.col("key")))).alias("large"))
     first = bucket_pairs(more.join(score.select("uid", "score"), "uid"))
     both = F.flatten(F.transform("large", lambda x, i: F.transform(F.slice("large", i + 2, F.size("large")), lambda y: F.xxhash64(x, y))))
@@ -91,26 +91,11 @@ def shingle_set(line: Column) -> Column:
     return F.when(F.char_length(line) < SHINGLE, F.array(line)).otherwise(F.array_distinct(F.regexp_extract_all(line, F.lit(EVERY), F.lit(1))))
 
 
-def _bits(uids: DataFrame) -> list[int]:
-    """A bitmap of fixed size in which each uid has set its bit: lines that it lacks need not be shuffled to be verified."""
-    place = F.col("uid").bitwiseAND(F.lit(BITMAP_WORDS * 64 - 1))
-    word, bit = F.shiftright(place, 6).cast("int"), F.call_function("shiftleft", F.lit(1).cast("long"), place.bitwiseAND(F.lit(63)).cast("int"))
-    words = uids.select(word.alias("w"), bit.alias("bit")).groupBy("w").agg(F.bit_or("bit").alias("bits"))
-    out = [0] * BITMAP_WORDS
-    for r in words.collect():  # BITMAP_WORDS rows at most
-        out[r["w"]] = r["bits"]
-    return out
-
-
 def verified(pairs: DataFrame, lines: DataFrame) -> DataFrame:
     """The pairs whose whole character-shingle sets have Jaccard SIMILARITY or more."""
     ends = pairs.select(F.col("a").alias("uid")).union(pairs.select(F.col("b").alias("uid"))).distinct()
     ends = settle(ends, "line-ends")
-    bits = F.lit(_bits(ends)).cast("array<bigint>")
-    place = F.col("uid").bitwiseAND(F.lit(BITMAP_WORDS * 64 - 1))
-    word = F.element_at(bits, (F.shiftright(place, 6) + 1).cast("int"))
-    may = F.call_function("shiftrightunsigned", word, place.bitwiseAND(F.lit(63)).cast("int")).bitwiseAND(F.lit(1)) == 1
-    wanted = lines.select("uid", "line").where(may).dropDuplicates(["uid"]).join(ends, "uid", "left_semi")
+    wanted = likely_among(lines.select("uid", "line"), "uid", ends, "uid").dropDuplicates(["uid"]).join(ends, "uid", "left_semi")
     wanted = settle(wanted, "line-texts")
     with_a = pairs.join(wanted.select(F.col("uid").alias("a"), F.col("line").alias("x")), "a")
     with_b = with_a.join(wanted.select(F.col("uid").alias("b"), F.col("line").alias("y")), "b")

@@ -9,7 +9,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from cellweave.llm.common import arrow_text, components, mix64, settle, shingle_hashes, slices, word_table
+from cellweave.llm.common import arrow_text, components, likely_among, mix64, settle, shingle_hashes, slices, word_table
 
 BLOCK = 1024  # texts of a block; a comparison job holds two blocks at most
 U = np.uint64
@@ -292,11 +292,14 @@ def near_duplicates(texts: DataFrame, bands: Bands, name: str = "near") -> DataF
     keyed = signed.select("uid", F.explode("keys").alias("key"))
     met = settle(keyed.groupBy("key").agg(F.count("*").alias("n"), F.min("uid").alias("a"), F.max("uid").alias("b")).where("n > 1"), f"{name}-buckets")
     two = met.where("n = 2").select("a", "b").distinct()
-    more = keyed.join(met.where("n > 2").select("key", "n"), "key").join(signed.select("uid", "sketch"), "uid")
+    large = met.where("n > 2").select("key", "n")
+    members = likely_among(keyed, "key", large, "key").join(large, "key")
+    more = members.join(signed.select("uid", "sketch"), "uid")
     loose = components(two.union(bucket_edges(more, bands)), f"{name}-loose")
     sizes = loose.groupBy("root").agg(F.count("*").alias("n"))
     grouped = settle(loose.join(sizes, "root").select(F.col("node").alias("uid"), "root", "n"), f"{name}-groups")
-    sets = shingle_sets(texts.select("uid", "text").dropDuplicates(["uid"]).join(grouped.select("uid"), "uid", "left_semi"), bands.width)
+    wanted = likely_among(texts.select("uid", "text"), "uid", grouped, "uid").dropDuplicates(["uid"])
+    sets = shingle_sets(wanted.join(grouped.select("uid"), "uid", "left_semi"), bands.width)
     full = grouped.join(signed.select("uid", "sketch"), "uid").join(sets, "uid")
     links = settle(exact_links(full, bands), f"{name}-links")
     classes = components(links.where("other is not null").select(F.col("uid").alias("a"), F.col("other").alias("b")), name)
