@@ -208,14 +208,18 @@ def identify(docs: DataFrame, model: ByteGRU | None, key_cols: list[str], text_c
     """
     if model is None:
         return docs.select(*key_cols, F.lit(UNKNOWN).alias("lang_pred"), F.lit(0.0).alias("score"), F.lit(0.0).alias("agreement"))
-    held = docs.select(F.struct(*key_cols).alias("key"), F.col(text_col).alias("text"), F.coalesce(F.col(text_col).rlike(r"\p{L}"), F.lit(False)).alias("known"))
+    within = text_col in key_cols  # then the text travels once, as a part of the key
+    known = F.coalesce(F.col(text_col).rlike(r"\p{L}"), F.lit(False)).alias("known")
+    held = docs.select(F.struct(*key_cols).alias("key"), known, *([] if within else [F.col(text_col).alias("text")]))
 
     def run(batches):
         import pyarrow as pa
 
         langs = np.array(model.langs)
         for batch in batches:
-            for part in slices(batch, 4 << 20):
+            if within:
+                batch = pa.RecordBatch.from_arrays([*batch.columns, batch.column("key").field(text_col)], [*batch.schema.names, "text"])
+            for part in slices(batch, 1 << 20):
                 mean, votes = pooled(model, *arrow_text(part.column("text")))
                 best = mean.argmax(axis=1)
                 known = np.array(part.column("known").to_pylist(), dtype=bool)

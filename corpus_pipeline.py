@@ -14,9 +14,8 @@ MIN_SCORE = 0.3  # mean probability of the likeliest language under which a text
 def identify_languages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents in a language that the labels of docs teach; null texts, texts without letters and texts of no language go."""
     model = language_id.train(docs.select("text", "lang"))
-    held = docs.select(F.struct(*docs.columns).alias("doc"), "text")
-    found = language_id.identify(held, model, ["doc"])
-    return found.where((F.col("lang_pred") != language_id.UNKNOWN) & (F.col("score") >= MIN_SCORE)).select("doc.*")
+    found = language_id.identify(docs, model, docs.columns)
+    return found.where((F.col("lang_pred") != language_id.UNKNOWN) & (F.col("score") >= MIN_SCORE)).select(*docs.columns)
 
 
 def dedup_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
