@@ -17,6 +17,7 @@ from cellweave.operators.row_queue import QueueState, queue_advance, queue_init,
 from cellweave.storage import remove, settle
 from cellweave.tensor import SparseTensor
 
+ILL_CONDITIONED = 1e6
 METHODS = ("coo", "broadcast", "auto", "queue", "fused", "unfold", "naive")
 
 
@@ -65,17 +66,25 @@ def update_mode(m: DataFrame, v: np.ndarray, norm: str = "2") -> Update:
     """From an MTTKRP result (persisted by the caller) and the product of the other Grams.
 
     One aggregate over m, its R x R Gram matrix, gives all small numbers: with W the pseudo-inverse, A = M W has Gram
-    W'M'MW, the norms are its diagonal's roots, and the inner product of array and model is the trace of M'MW.
+    W'M'MW, the norms are its diagonal's roots, and the inner product of array and model is the trace of M'MW. Where W is
+    so large that these products would lose their digits, the rows of A are summed instead, in a second pass over m.
     """
     w = pinv(v)
-    mm = gram(m, "m")
-    g = w.T @ mm @ w
+    if np.linalg.norm(w, 2) * np.linalg.norm(v, 2) < ILL_CONDITIONED:
+        mm = gram(m, "m")
+        g, inner = w.T @ mm @ w, float(np.trace(mm @ w))
+    else:
+        rows = solve_rows(m, w)
+        g = gram(rows)
+        n = len(w)
+        inner = m.join(rows, "idx").agg(*[F.sum(F.col(f"m{r}") * F.col(f"a{r}")).alias(f"s{r}") for r in range(n)]).first()
+        inner = float(sum(x or 0.0 for x in inner))
     lam = np.sqrt(np.maximum(np.diag(g), 0.0))
     if norm == "max":
         row = solve_rows(m, w).agg(*[F.max(F.abs(f"a{r}")).alias(f"a{r}") for r in range(len(lam))]).first()
         lam = np.array([max(1.0, x or 0.0) for x in row])
     by = np.where(lam > 0, lam, 1.0)
-    return Update(solve_rows(m, w / by), lam, g / np.outer(by, by), float(np.trace(mm @ w)), v)
+    return Update(solve_rows(m, w / by), lam, g / np.outer(by, by), inner, v)
 
 
 def fit_of(norm2: float, inner: float, lam: np.ndarray, grams: list[np.ndarray]) -> float:

@@ -98,7 +98,8 @@ class GramPrefixSuffix:
 
 
 def pinv(v: np.ndarray) -> np.ndarray:
-    return np.linalg.pinv(v, hermitian=True)
+    """Eigenvalues under 1e-12 of the largest count as zero: a product of Grams has about so many digits, and the rest is noise."""
+    return np.linalg.pinv(v, rcond=1e-12, hermitian=True)
 
 
 def solve_rows(m: DataFrame, w: np.ndarray) -> DataFrame:
