@@ -10,7 +10,7 @@ from cellweave.llm.ngram_join import op10_ngram_join
 from cellweave.llm.pii import op9_pii
 from cellweave.llm.passage_dedup import op5_passage_dedup
 from cellweave.llm.piece_sampling import op7_piece_sampling
-from cellweave.llm.source_mix import op3_source_mix
+from cellweave.llm.source_mix import OP3_SQL, op3_source_mix
 from cellweave.llm.token_counts import op2_token_counts
 
 
@@ -37,4 +37,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op8_metric_search": OP8_SQL}
+    return {"op3_source_mix": OP3_SQL, "op8_metric_search": OP8_SQL}

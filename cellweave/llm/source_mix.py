@@ -130,3 +130,27 @@ def op3_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     """doc_id, size, source_size, target, taken, source."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text", "source")
     return mix_decisions(docs).select("doc_id", "source", "size", "source_size", "target", "taken")
+
+
+OP3_SQL = r"""
+WITH d AS (
+  SELECT doc_id, source, CAST(len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')) AS BIGINT) AS size, md5('7:' || CAST(doc_id AS VARCHAR)) AS k
+  FROM documents),
+s AS (SELECT source, CAST(sum(size) AS BIGINT) AS source_size FROM d GROUP BY 1),
+w AS (SELECT *, CAST(1 + (row_number() OVER (ORDER BY source IS NULL, source) - 1) % 3 AS DOUBLE) AS weight, row_number() OVER (ORDER BY source IS NULL, source) AS rank FROM s),
+v AS (
+  SELECT *, sum(source_size) OVER () AS total,
+    coalesce(sum(3 * source_size) OVER (ORDER BY source_size / weight, rank ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS given,
+    sum(weight) OVER (ORDER BY source_size / weight, rank ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) AS open
+  FROM w),
+u AS (SELECT *, CAST(total - given AS DOUBLE) / open AS level FROM v),
+f AS (SELECT arg_min(level, (source_size / weight, rank)) AS level FROM u WHERE level * weight <= 3 * source_size),
+t AS (SELECT source, source_size, CAST(total AS BIGINT) AS total, least(CAST(3 * source_size AS DOUBLE), (SELECT level FROM f) * weight) AS target FROM u),
+c AS (
+  SELECT d.*, t.source_size, t.target, t.total, CAST(sum(size) OVER (PARTITION BY d.source ORDER BY k, doc_id, size ROWS UNBOUNDED PRECEDING) AS BIGINT) AS cum
+  FROM d JOIN t ON d.source IS NOT DISTINCT FROM t.source),
+e AS (SELECT doc_id, k, size, total, pass, CAST(cum + source_size * pass AS DOUBLE) / target AS at_ FROM c, range(3) p(pass) WHERE size > 0),
+o AS (SELECT *, coalesce(sum(size) OVER (ORDER BY at_, k, pass ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS start FROM e),
+n AS (SELECT doc_id, count(*) AS passes FROM o WHERE start < total GROUP BY 1)
+SELECT c.doc_id, c.source, c.size, c.source_size, c.target, CAST(c.size * coalesce(n.passes, 0) AS BIGINT) AS taken FROM c LEFT JOIN n USING (doc_id)
+"""
