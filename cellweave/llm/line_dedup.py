@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import random
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import Window as W
@@ -12,8 +13,10 @@ from cellweave.llm.common import components, likely_among, repeats, settle, text
 
 SHINGLE = 10  # characters
 SIMILARITY = 0.8
-ROWS, BANDS = 3, 7  # a pair at 0.8 meets in some band with probability 0.993
+ROWS, BANDS = 3, 9  # a pair at 0.8 meets in some band with probability 0.998
 SHORT, OVERLAP = 80, 64  # lines under SHORT characters sign all shingles, those from OVERLAP on the ones at word starts: no pair of similarity 0.8 falls between
+SKETCH = 48  # minimum hashes of which a line keeps a byte, eight to a BIGINT
+LIKELY = 0.5  # share of equal bytes under which a pair is not compared exactly: some four standard errors under SIMILARITY
 SMALL = 8  # members up to which a bucket is compared pair by pair
 
 EVERY = rf"(?s)(?=(.{{{SHINGLE}}}))"
@@ -29,7 +32,7 @@ def lines_of(docs: DataFrame) -> DataFrame:
 
 
 def band_keys(lines: DataFrame) -> DataFrame:
-    """uid and its band keys, by distinct line. Shingles are exploded and each hash function is a minimum in one aggregate, so all stays in generated code."""
+    """uid, family, keys (of bands) and sketch (packed bytes of minimum hashes), by distinct line. Shingles are exploded and each hash function is a minimum in one aggregate, so all stays in generated code."""
     distinct = lines.select("uid", "line").dropDuplicates(["uid"])
     size = F.char_length("line")
     families = F.array(
@@ -40,9 +43,11 @@ def band_keys(lines: DataFrame) -> DataFrame:
     each = each.select("uid", "family", F.xxhash64("s").alias("h"))
     rng = random.Random(4)
     # Ordering hashes by their exclusive or with a random mask is a random order of its own for each mask.
-    low = [F.min(F.col("h").bitwiseXOR(F.lit(rng.getrandbits(63)))).alias(f"m{i}") for i in range(ROWS * BANDS)]
+    low = [F.min(F.col("h").bitwiseXOR(F.lit(rng.getrandbits(63)))).alias(f"m{i}") for i in range(max(SKETCH, ROWS * BANDS))]
+    byte = lambda i, k: F.shiftleft(F.col(f"m{i}").bitwiseAND(F.lit(255)), 8 * k)
+    sketch = [reduce(lambda a, b: a.bitwiseOR(b), [byte(i + k, k) for k in range(8)]).alias(f"s{i // 8}") for i in range(0, SKETCH, 8)]
     keys = F.array(*[F.xxhash64(F.lit(b), "family", *[f"m{b * ROWS + r}" for r in range(ROWS)]) for b in range(BANDS)])
-    return each.groupBy("uid", "family").agg(*low).select("uid", keys.alias("keys"))
+    return each.groupBy("uid", "family").agg(*low).select("uid", "family", keys.alias("keys"), *sketch)
 
 
 def pairs_of(lists: DataFrame) -> DataFrame:
@@ -86,9 +91,20 @@ def candidates(keyed: DataFrame) -> DataFrame:
     return two.union(first).union(second).where("a <> b").distinct()
 
 
-def shingle_set(line: Column) -> Column:
-    """Distinct character shingles; a line shorter than one is its own only shingle."""
-    return F.when(F.char_length(line) < SHINGLE, F.array(line)).otherwise(F.array_distinct(F.regexp_extract_all(line, F.lit(EVERY), F.lit(1))))
+def likely(pairs: DataFrame, keys: DataFrame) -> DataFrame:
+    """The pairs whose sketches agree in LIKELY of their bytes; pairs with a line too short for a sketch at word starts all stay."""
+    words = [f"s{k}" for k in range(SKETCH // 8)]
+    sketches = keys.where("family = 1")
+    side = lambda end: sketches.select(F.col("uid").alias(end), *[F.col(w).alias(f"{end}_{w}") for w in words])
+    both = pairs.join(side("a"), "a", "left").join(side("b"), "b", "left")
+    same = lambda w, k: (F.shiftrightunsigned(F.col(f"a_{w}").bitwiseXOR(F.col(f"b_{w}")), 8 * k).bitwiseAND(F.lit(255)) == 0).cast("int")
+    agreed = reduce(lambda a, b: a + b, [same(w, k) for w in words for k in range(8)])
+    return both.where(F.coalesce(agreed >= LIKELY * SKETCH, F.lit(True))).select("a", "b")
+
+
+def shingles(line: Column) -> Column:
+    """Character shingles, repeats included; a line shorter than one is its own only shingle."""
+    return F.when(F.char_length(line) < SHINGLE, F.array(line)).otherwise(F.regexp_extract_all(line, F.lit(EVERY), F.lit(1)))
 
 
 def verified(pairs: DataFrame, lines: DataFrame) -> DataFrame:
@@ -96,13 +112,11 @@ def verified(pairs: DataFrame, lines: DataFrame) -> DataFrame:
     ends = pairs.select(F.col("a").alias("uid")).union(pairs.select(F.col("b").alias("uid"))).distinct()
     ends = settle(ends, "line-ends")
     wanted = likely_among(lines.select("uid", "line"), "uid", ends, "uid").dropDuplicates(["uid"]).join(ends, "uid", "left_semi")
-    wanted = settle(wanted, "line-texts")
-    with_a = pairs.join(wanted.select(F.col("uid").alias("a"), F.col("line").alias("x")), "a")
-    with_b = with_a.join(wanted.select(F.col("uid").alias("b"), F.col("line").alias("y")), "b")
-    ratio = F.least(F.char_length("x"), F.char_length("y")) / F.greatest(F.char_length("x"), F.char_length("y"))
-    # Equal sets of shingles need not have equal lengths, but repeats of a shingle alone can make the ratio small; 0.5 leaves room for them.
-    sets = with_b.where(ratio >= 0.5).select("a", "b", shingle_set(F.col("x")).alias("x"), shingle_set(F.col("y")).alias("y"))
-    shared = sets.select("a", "b", (F.size("x") + F.size("y")).alias("both"), F.size(F.array_intersect("x", "y")).alias("same"))
+    wanted = settle(wanted.withColumn("n", F.size(F.array_distinct(shingles(F.col("line"))))), "line-texts")
+    with_a = pairs.join(wanted.select(F.col("uid").alias("a"), F.col("line").alias("x"), F.col("n").alias("nx")), "a")
+    with_b = with_a.join(wanted.select(F.col("uid").alias("b"), F.col("line").alias("y"), F.col("n").alias("ny")), "b")
+    fits = F.least("nx", "ny") >= F.lit(SIMILARITY) * F.greatest("nx", "ny") - 1e-9  # else even containment is too little
+    shared = with_b.where(fits).select("a", "b", (F.col("nx") + F.col("ny")).alias("both"), F.size(F.array_intersect(shingles(F.col("x")), shingles(F.col("y")))).alias("same"))
     return shared.where(F.col("same") >= F.lit(SIMILARITY) * (F.col("both") - F.col("same")) - 1e-9).select("a", "b")
 
 
@@ -116,7 +130,7 @@ def removed_lines(docs: DataFrame) -> DataFrame:
     """
     lines = lines_of(docs)
     keys = settle(band_keys(lines), "line-keys")
-    pairs = settle(candidates(keys.select("uid", F.explode("keys").alias("key"))), "line-pairs")
+    pairs = settle(likely(candidates(keys.select("uid", F.explode("keys").alias("key"))), keys), "line-pairs")
     near = components(verified(pairs, lines), "lines")
     places = lines.select("doc_id", "text_hash", "start", "uid").join(near.select(F.col("node").alias("uid"), "root"), "uid", "left")
     places = settle(places.select(F.coalesce("root", "uid").alias("class"), "doc_id", "text_hash", "start").distinct(), "line-places")
