@@ -219,7 +219,7 @@ def arrow_text(column):
     return buffer, offsets
 
 
-def slices(batch, max_bytes: int = 2 << 20, column: str = "text"):
+def slices(batch, max_bytes: int = 1 << 20, column: str = "text"):
     """Parts of a record batch whose texts stay near max_bytes, so a worker's memory is bounded."""
     _, offsets = arrow_text(batch.column(column))
     start, n = 0, batch.num_rows

@@ -67,7 +67,7 @@ def places(docs: DataFrame) -> DataFrame:
         import pyarrow as pa
 
         for batch in batches:
-            for part in slices(batch):
+            for part in slices(batch, 1 << 19):
                 buffer, offsets = arrow_text(part.column("text"))
                 base = int(offsets[0])
                 data = buffer[base : int(offsets[-1])]
@@ -109,7 +109,7 @@ def long_lines(docs: DataFrame) -> DataFrame:
         import pyarrow as pa
 
         for batch in batches:
-            for part in slices(batch):
+            for part in slices(batch, 1 << 19):
                 buffer, offsets = arrow_text(part.column("text"))
                 data = buffer[int(offsets[0]) : int(offsets[-1])]
                 starts, ends, hashes, texts = word_table(buffer, offsets)
