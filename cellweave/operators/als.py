@@ -195,6 +195,8 @@ def cp_als(
     history: list[dict] = []
     while True:
         began = time.time()
+        if history and len(history) % refill_every == 0:
+            run.fill(0)
         shared = GramPrefixSuffix(run.grams)
         seconds = []
         for n in range(st.order):
@@ -210,7 +212,5 @@ def cp_als(
             on_sweep(history[-1])
         if should_stop(history, tol, max_iter):
             break
-        if len(history) % refill_every == 0:
-            run.fill(0)
     run.release()
     return CPModel(st.spec, np.array(history[-1]["lam"]), run.factors, history)
