@@ -116,8 +116,9 @@ def verified(pairs: DataFrame, lines: DataFrame) -> DataFrame:
     with_a = pairs.join(wanted.select(F.col("uid").alias("a"), F.col("line").alias("x"), F.col("n").alias("nx")), "a")
     with_b = with_a.join(wanted.select(F.col("uid").alias("b"), F.col("line").alias("y"), F.col("n").alias("ny")), "b")
     fits = F.least("nx", "ny") >= F.lit(SIMILARITY) * F.greatest("nx", "ny") - 1e-9  # else even containment is too little
-    shared = with_b.where(fits).select("a", "b", (F.col("nx") + F.col("ny")).alias("both"), F.size(F.array_intersect(shingles(F.col("x")), shingles(F.col("y")))).alias("same"))
-    return shared.where(F.col("same") >= F.lit(SIMILARITY) * (F.col("both") - F.col("same")) - 1e-9).select("a", "b")
+    same = F.size(F.array_intersect(shingles(F.col("x")), shingles(F.col("y"))))
+    # same >= SIMILARITY * (nx + ny - same), solved for same: a filter evaluates each mention of an expression anew.
+    return with_b.where(fits).where(same >= (F.lit(SIMILARITY) * (F.col("nx") + F.col("ny")) - 1e-9) / F.lit(1 + SIMILARITY)).select("a", "b")
 
 
 def removed_lines(docs: DataFrame) -> DataFrame:
