@@ -33,11 +33,23 @@ def scratch_path(spark: SparkSession, name: str) -> str:
 
 def settle(df: DataFrame, name: str) -> DataFrame:
     """Cuts lineage: writes the rows to the shared folder and reads them back. Lost executors cost no recomputation."""
-    spark = df.sparkSession
-    path = scratch_path(spark, name)
-    schema = df.schema
-    df.write.parquet(path)
-    return spark.read.schema(schema).parquet(path)
+    path = scratch_path(df.sparkSession, name)
+    write_freeing(df, path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+FREEING = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
+def write_freeing(df: DataFrame, path: str) -> None:
+    """Writes df as Parquet, and has its shuffle files removed once it is written, not when the driver next collects garbage."""
+    conf = df.sparkSession.conf
+    before = conf.get(FREEING, "false")
+    conf.set(FREEING, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        conf.set(FREEING, before)
 
 
 def discard(spark: SparkSession, df: DataFrame) -> None:

@@ -9,7 +9,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from cellweave.llm.common import components, likely_among, repeats, settle, text_or_empty
+from cellweave.llm.common import components, discard, likely_among, repeats, settle, text_or_empty
 
 SHINGLE = 10  # characters
 SIMILARITY = 0.8
@@ -72,8 +72,8 @@ def bucket_pairs(members: DataFrame) -> DataFrame:
     return pairs_of(small).union(star).union(beside[0]).union(beside[1])
 
 
-def candidates(keyed: DataFrame) -> DataFrame:
-    """Pairs (a, b) to verify, from rows (uid, key).
+def candidates(keyed: DataFrame) -> tuple[DataFrame, list[DataFrame]]:
+    """Pairs (a, b) to verify, from rows (uid, key), and the settled tables that they are read from.
 
     Buckets of two give their pair from the aggregate itself. Members of large buckets meet once more under the pairs
     of their large keys, which tells near lines from mere relatives; score is how many lines share keys with a line.
@@ -88,7 +88,7 @@ def candidates(keyed: DataFrame) -> DataFrame:
     deeper = score.where(F.size("large") > 1).select("uid", "score", F.explode(both).alias("key"))
     sizes = deeper.groupBy("key").agg(F.count("*").alias("n")).where("n > 1")
     second = bucket_pairs(deeper.join(sizes, "key").select("key", "n", "uid", "score"))
-    return two.union(first).union(second).where("a <> b").distinct()
+    return two.union(first).union(second).where("a <> b").distinct(), [met, more]
 
 
 def likely(pairs: DataFrame, keys: DataFrame) -> DataFrame:
@@ -131,7 +131,10 @@ def removed_lines(docs: DataFrame) -> DataFrame:
     """
     lines = lines_of(docs)
     keys = settle(band_keys(lines), "line-keys")
-    pairs = settle(likely(candidates(keys.select("uid", F.explode("keys").alias("key"))), keys), "line-pairs")
+    met, tables = candidates(keys.select("uid", F.explode("keys").alias("key")))
+    pairs = settle(likely(met, keys), "line-pairs")
+    for t in (keys, *tables):
+        discard(docs.sparkSession, t)
     near = components(verified(pairs, lines), "lines")
     places = lines.select("doc_id", "text_hash", "start", "uid").join(near.select(F.col("node").alias("uid"), "root"), "uid", "left")
     places = settle(places.select(F.coalesce("root", "uid").alias("class"), "doc_id", "text_hash", "start").distinct(), "line-places")
