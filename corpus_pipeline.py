@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from cellweave.llm import language_id, line_dedup, ngram_join, piece_sampling, source_mix
-from cellweave.llm.common import scratch_path
+from cellweave.llm.common import scratch_path, write_freeing
 
 MIN_SCORE = 0.3  # mean probability of the likeliest language under which a text is of none
 
@@ -58,6 +58,6 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     for name, stage in STAGES:
         out = stage(spark, docs, sf_dir)
         path = scratch_path(spark, f"stage-{name}")
-        out.write.parquet(path)
+        write_freeing(out, path)
         docs = spark.read.schema(out.schema).parquet(path)
     return docs
