@@ -17,7 +17,8 @@ ROWS, BANDS = 3, 9  # a pair at 0.8 meets in some band with probability 0.998
 SHORT, OVERLAP = 80, 64  # lines under SHORT characters sign all shingles, those from OVERLAP on the ones at word starts: no pair of similarity 0.8 falls between
 SKETCH = 48  # minimum hashes of which a line keeps a byte, eight to a BIGINT
 LIKELY = 0.5  # share of equal bytes under which a pair is not compared exactly: some four standard errors under SIMILARITY
-SMALL = 8  # members up to which a bucket is compared pair by pair
+SMALL = 8  # members up to which a bucket is compared pair by pair at once
+BLOCK = 1024  # lines of a block of a larger bucket; every two blocks meet in the join
 
 EVERY = rf"(?s)(?=(.{{{SHINGLE}}}))"
 # At each run of characters below U+0250 without spaces, and at any other character.
@@ -57,7 +58,7 @@ def pairs_of(lists: DataFrame) -> DataFrame:
 
 
 def bucket_pairs(members: DataFrame) -> DataFrame:
-    """Candidate pairs of buckets (key, n, uid, score), in proportion to their members.
+    """First candidate pairs of buckets (key, n, uid, score), in proportion to their members; `unjoined` gives all others that matter.
 
     Up to SMALL members are paired all with all. A larger bucket pairs each member with the hub, its member of the
     highest score, and with the two before it in score order within a part of the bucket.
@@ -72,8 +73,8 @@ def bucket_pairs(members: DataFrame) -> DataFrame:
     return pairs_of(small).union(star).union(beside[0]).union(beside[1])
 
 
-def candidates(keyed: DataFrame) -> tuple[DataFrame, list[DataFrame]]:
-    """Pairs (a, b) to verify, from rows (uid, key), and the settled tables that they are read from.
+def candidates(keyed: DataFrame) -> tuple[DataFrame, DataFrame, list[DataFrame]]:
+    """First pairs (a, b) to verify, from rows (uid, key), the members (uid, key, n) of large buckets, and the settled tables that both are read from.
 
     Buckets of two give their pair from the aggregate itself. Members of large buckets meet once more under the pairs
     of their large keys, which tells near lines from mere relatives; score is how many lines share keys with a line.
@@ -88,18 +89,44 @@ def candidates(keyed: DataFrame) -> tuple[DataFrame, list[DataFrame]]:
     deeper = score.where(F.size("large") > 1).select("uid", "score", F.explode(both).alias("key"))
     sizes = deeper.groupBy("key").agg(F.count("*").alias("n")).where("n > 1")
     second = bucket_pairs(deeper.join(sizes, "key").select("key", "n", "uid", "score"))
-    return two.union(first).union(second).where("a <> b").distinct(), [met, more]
+    return two.union(first).union(second).where("a <> b").distinct(), more.where(F.col("n") > SMALL), [met, more]
+
+
+def agree(a: str, b: str) -> Column:
+    """Whether the sketches in columns a{k} and b{k} agree in LIKELY of their bytes; true where a line has none."""
+    same = lambda k, i: (F.shiftrightunsigned(F.col(f"{a}{k}").bitwiseXOR(F.col(f"{b}{k}")), 8 * i).bitwiseAND(F.lit(255)) == 0).cast("int")
+    agreed = reduce(lambda x, y: x + y, [same(k, i) for k in range(SKETCH // 8) for i in range(8)])
+    return F.coalesce(agreed >= LIKELY * SKETCH, F.lit(True))
+
+
+def sketches(keys: DataFrame, uid: str, prefix: str) -> DataFrame:
+    """uid, and the words of the sketch at word starts; lines without one are left out."""
+    return keys.where("family = 1").select(F.col("uid").alias(uid), *[F.col(f"s{k}").alias(f"{prefix}{k}") for k in range(SKETCH // 8)])
 
 
 def likely(pairs: DataFrame, keys: DataFrame) -> DataFrame:
     """The pairs whose sketches agree in LIKELY of their bytes; pairs with a line too short for a sketch at word starts all stay."""
-    words = [f"s{k}" for k in range(SKETCH // 8)]
-    sketches = keys.where("family = 1")
-    side = lambda end: sketches.select(F.col("uid").alias(end), *[F.col(w).alias(f"{end}_{w}") for w in words])
-    both = pairs.join(side("a"), "a", "left").join(side("b"), "b", "left")
-    same = lambda w, k: (F.shiftrightunsigned(F.col(f"a_{w}").bitwiseXOR(F.col(f"b_{w}")), 8 * k).bitwiseAND(F.lit(255)) == 0).cast("int")
-    agreed = reduce(lambda a, b: a + b, [same(w, k) for w in words for k in range(8)])
-    return both.where(F.coalesce(agreed >= LIKELY * SKETCH, F.lit(True))).select("a", "b")
+    both = pairs.join(sketches(keys, "a", "a_s"), "a", "left").join(sketches(keys, "b", "b_s"), "b", "left")
+    return both.where(agree("a_s", "b_s")).select("a", "b")
+
+
+def unjoined(members: DataFrame, near: DataFrame, keys: DataFrame, block: int | None = None) -> DataFrame:
+    """All pairs (a, b) of lines that share a large bucket (uid, key, n), that the components near (node, root) do not join yet, and whose sketches agree.
+
+    A bucket is cut into blocks by a hash of the line, and each line goes to one job for each block, so that every two
+    lines of a bucket meet in a job of two blocks at most. Sketches travel with the lines, so pairs that disagree leave no row.
+    """
+    rooted = members.join(near.select(F.col("node").alias("uid"), "root"), "uid", "left").withColumn("root", F.coalesce("root", "uid"))
+    rooted = rooted.join(rooted.groupBy("key").agg(F.min("root").alias("low"), F.max("root").alias("high")).where("low <> high").select("key"), "key")
+    blocks = F.ceil(F.col("n") / F.lit(block or BLOCK)).cast("int")
+    jobs = F.transform(F.sequence(F.lit(0), F.col("blocks") - 1), lambda k: F.struct(F.least(k, F.col("own")).alias("first"), F.greatest(k, F.col("own")).alias("second")))
+    dealt = rooted.withColumn("blocks", blocks).withColumn("own", F.pmod(F.xxhash64("uid", F.lit(5)), F.col("blocks")).cast("int")).withColumn("job", F.explode(jobs))
+    dealt = dealt.join(sketches(keys, "uid", "s"), "uid", "left").select("key", "job.first", "job.second", "own", "uid", "root", *[f"s{k}" for k in range(SKETCH // 8)])
+    x, y = dealt.alias("x"), dealt.alias("y")
+    met = [F.col(f"x.{c}") == F.col(f"y.{c}") for c in ("key", "first", "second")]
+    once = F.when(F.col("x.first") == F.col("x.second"), F.col("x.uid") < F.col("y.uid")).otherwise(F.col("x.own") < F.col("y.own"))
+    pairs = x.join(y, [*met, F.col("x.root") != F.col("y.root"), once, agree("x.s", "y.s")])
+    return pairs.select(F.least("x.uid", "y.uid").alias("a"), F.greatest("x.uid", "y.uid").alias("b")).distinct()
 
 
 def shingles(line: Column) -> Column:
@@ -131,11 +158,15 @@ def removed_lines(docs: DataFrame) -> DataFrame:
     """
     lines = lines_of(docs)
     keys = settle(band_keys(lines), "line-keys")
-    met, tables = candidates(keys.select("uid", F.explode("keys").alias("key")))
-    pairs = settle(likely(met, keys), "line-pairs")
+    met, crowded, tables = candidates(keys.select("uid", F.explode("keys").alias("key")))
+    links = settle(verified(settle(likely(met, keys), "line-pairs"), lines), "line-links")
+    near = components(links, "lines")
+    # What large buckets hold beyond the first pairs: only lines that no link joins so far need be compared.
+    more = settle(unjoined(crowded, near, keys), "line-pairs")
     for t in (keys, *tables):
         discard(docs.sparkSession, t)
-    near = components(verified(pairs, lines), "lines")
+    if not more.isEmpty():
+        near = components(links.union(verified(more, lines)), "lines")
     places = lines.select("doc_id", "text_hash", "start", "uid").join(near.select(F.col("node").alias("uid"), "root"), "uid", "left")
     places = settle(places.select(F.coalesce("root", "uid").alias("class"), "doc_id", "text_hash", "start").distinct(), "line-places")
     found = repeats(places, ["class"])
