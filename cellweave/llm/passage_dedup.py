@@ -6,7 +6,7 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from cellweave.llm.common import arrow_text, components, mix64, repeats, settle, slices, text_or_empty, word_table
+from cellweave.llm.common import arrow_text, components, likely_among, mix64, repeats, settle, slices, text_or_empty, word_table
 from cellweave.llm.minhash import Bands, near_duplicates
 
 LONG = 50  # words from which a line is a paragraph for near-duplicate search
@@ -131,10 +131,67 @@ def long_lines(docs: DataFrame) -> DataFrame:
     return docs.select(text_or_empty().alias("text")).mapInArrow(run, "uid long, text string")
 
 
+RUNS = "text_hash long, first_hash long, itself boolean, start long, end long"
+
+
+def equal_runs(matches: DataFrame, docs: DataFrame, share: int = 256) -> DataFrame:
+    """text_hash, first_hash, itself, start, end: the maximal runs of equal words around the matches (text_hash, start, first_hash, first_start).
+
+    Each match grows left and right, word by word, until the texts differ or one of them ends. Runs of a text on its own
+    places, which only other copies of it may lose, are marked `itself`. A keeper that many texts meet is sent in as many
+    copies as they have shares of `share`, so it is no hot key.
+    """
+    listed = matches.select("text_hash", "first_hash", "start", "first_start").distinct().groupBy("text_hash", "first_hash").agg(F.collect_list("start").alias("at"), F.collect_list("first_start").alias("first_at"))
+    listed = settle(listed, "matches")
+    parts = listed.groupBy("first_hash").agg(F.ceil(F.count("*") / F.lit(share)).cast("int").alias("parts"))
+    ends = listed.select(F.col("text_hash").alias("h")).union(listed.select(F.col("first_hash").alias("h"))).distinct()
+    held = docs.select(F.xxhash64(text_or_empty()).alias("h"), text_or_empty().alias("text"))
+    held = settle(likely_among(held, "h", ends, "h").join(ends, "h", "left_semi").dropDuplicates(["h"]), "matched-texts")
+    keepers = held.join(parts, F.col("h") == F.col("first_hash")).select("first_hash", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), F.col("text").alias("first_text"))
+    dealt = listed.join(parts, "first_hash").withColumn("part", F.pmod(F.xxhash64("text_hash"), F.col("parts")).cast("int"))
+    both = dealt.join(held.withColumnRenamed("h", "text_hash"), "text_hash").join(keepers, ["first_hash", "part"])
+
+    def words(column):
+        """Per text of the column: bounds in the words; and of all words their hashes and their first and last code points."""
+        buffer, offsets = arrow_text(column)
+        base = int(offsets[0])
+        starts, ends, hashes, texts = word_table(buffer, offsets)
+        points = np.append(0, np.cumsum((buffer[base : int(offsets[-1])] & 0xC0) != 0x80))
+        origin = points[offsets[:-1] - base]
+        return np.searchsorted(texts, np.arange(len(column) + 1)), hashes, points[starts] - origin[texts], points[ends] - origin[texts]
+
+    def run(batches):
+        import pyarrow as pa
+
+        for batch in batches:
+            for some in slices(batch, 1 << 19):
+                for part in slices(some, 1 << 19, "first_text"):
+                    bounds, hashes, begin, end = words(part.column("text"))
+                    first_bounds, first_hashes, first_begin, _ = words(part.column("first_text"))
+                    out = []
+                    for row, (text, first, at, first_at) in enumerate(zip(*[part.column(c).to_pylist() for c in ("text_hash", "first_hash", "at", "first_at")])):
+                        a, b = bounds[row : row + 2]
+                        c, d = first_bounds[row : row + 2]
+                        x, y = hashes[a:b], first_hashes[c:d]
+                        i, j = np.searchsorted(begin[a:b], at), np.searchsorted(first_begin[c:d], first_at)
+                        for shift in np.unique(i - j).tolist():
+                            low, high = max(shift, 0), min(len(x), len(y) + shift)
+                            differ = np.concatenate([[low - 1], low + np.flatnonzero(x[low:high] != y[low - shift : high - shift]), [high]])
+                            gap = np.unique(np.searchsorted(differ, i[i - j == shift]))
+                            for left, right in zip(differ[gap - 1] + 1, differ[gap] - 1):
+                                out.append((text, first, text == first and shift == 0, int(begin[a + left]), int(end[a + right])))
+                    columns = list(zip(*out)) if out else [[]] * 5
+                    types = [pa.int64(), pa.int64(), pa.bool_(), pa.int64(), pa.int64()]
+                    yield pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(columns, types)], ["text_hash", "first_hash", "itself", "start", "end"])
+
+    return both.select("text_hash", "first_hash", "at", "first_at", "text", "first_text").mapInArrow(run, RUNS)
+
+
 def repeated_spans(docs: DataFrame, bands: Bands = BANDS) -> DataFrame:
     """doc_id, text_hash, start, end, keeper (the doc_id that keeps the passage) of each passage or paragraph to be cut.
 
-    Passages of PASSAGE words at anchors count as repeated if equal in all words; paragraphs are lines of LONG or more
+    Passages of PASSAGE words at anchors count as repeated if equal in all words, and are cut with all the words around
+    them that equal the keeper's; paragraphs are lines of LONG or more
     words, and join by MinHash bands tuned for high recall, exact Jaccard and components. The first occurrence, by
     doc_id, stays. Any PASSAGE + REACH - 1 = 51 words that occur twice share a passage, wherever they stand in their lines.
     """
@@ -144,7 +201,11 @@ def repeated_spans(docs: DataFrame, bands: Bands = BANDS) -> DataFrame:
     lines = found.where("kind = 2").drop("kind").join(near.select(F.col("uid").alias("key"), "root"), "key", "left").withColumn("class", F.coalesce("root", "key"))
     fuzzy = repeats(lines.select("class", "doc_id", "text_hash", "start", "end"), ["class"])
     cut = ~(F.col("doc_id").eqNullSafe(F.col("first_doc")) & (F.col("text_hash") == F.col("first_hash")) & (F.col("start") == F.col("first_start")))
-    both = [x.where(cut).select("doc_id", "text_hash", "start", "end", F.col("first_doc").alias("keeper")) for x in (exact, fuzzy)]
+    matched = exact.where(cut)
+    runs = equal_runs(matched, docs)
+    own = F.col("doc_id").eqNullSafe(F.col("first_doc")) & (F.col("text_hash") == F.col("first_hash"))
+    whole = matched.select("doc_id", "text_hash", "first_doc", "first_hash").distinct().join(runs, ["text_hash", "first_hash"]).where(~(own & F.col("itself")))
+    both = [x.select("doc_id", "text_hash", "start", "end", F.col("first_doc").alias("keeper")) for x in (whole, fuzzy.where(cut))]
     return both[0].unionByName(both[1])
 
 

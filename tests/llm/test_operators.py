@@ -250,6 +250,24 @@ def test_passages(spark, odd, none):
     assert passage_dedup.dedup_passages(odd).count() == odd.count() and passage_dedup.dedup_passages(none).count() == 0
 
 
+def test_passages_are_cut_whole(spark):
+    """A planted run is cut from its first word to its last wherever it stands, in copies and within one text; what is around it stays."""
+    runs = {n: prose(n, 3000 + n) for n in (51, 60, 100, 200)}
+    rows, want = [], {}
+    for n, run in runs.items():
+        for k in range(3):
+            head, tail = f"head{n}{k} \u00e9 {prose(30, 10 * n + k)} h{n}{k}", f"t{n}{k} {prose(30, 10 * n + k + 5)}"
+            rows.append((10 * n + k, f"{head} {run}\n{tail}", "en", "a"))
+            want[10 * n + k] = [] if k == 0 else [run]
+    twice = prose(70, 3999)
+    rows += [(7000 + k, f"a {twice} b\n{prose(25, 4000)} c {twice} d", "en", "a") for k in (0, 1)]  # one text that repeats a run, and a copy of it
+    want[7000], want[7001] = [twice], [rows[-1][1]]
+    docs = table(spark, rows)
+    texts = {i: t for i, t, *_ in rows}
+    got = {r["doc_id"]: [texts[r["doc_id"]][s["start"] : s["end"]] for s in r["spans"]] for r in passage_dedup.dedup_passages(docs).collect()}
+    assert got == want
+
+
 def shingles(t):
     w = [x for x in re.split(r"[\x20\x09-\x0D]+", t or "") if x]
     return {tuple(w[i : i + 5]) for i in range(len(w) - 4)} or ({tuple(w)} if w else set())
