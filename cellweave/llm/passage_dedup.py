@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 from cellweave.llm.common import arrow_text, components, likely_among, mix64, repeats, settle, slices, text_or_empty, word_table
 from cellweave.llm.minhash import Bands, near_duplicates
 
-LONG = 50  # words from which a line is a paragraph for near-duplicate search
+SIGNED = 5  # words from which a paragraph is compared by its shingles; shorter ones repeat if equal
 PASSAGE = 20  # words of an anchored passage
 REACH = 32  # places that one anchor at least stands among: any PASSAGE + REACH - 1 equal words share a passage
 BANDS = Bands.tuned(similarity=0.8, recall=0.999, rows=4)
@@ -57,8 +57,36 @@ def anchors(hashes: np.ndarray, texts: np.ndarray) -> np.ndarray:
     return begin[high[place] == gram]
 
 
-def places(docs: DataFrame) -> DataFrame:
-    """Occurrences: of anchored passages (kind 1) and of lines of LONG or more words (kind 2), with code-point spans in the whole text.
+def paragraphs(data: np.ndarray, starts: np.ndarray, texts: np.ndarray, shortest: int):
+    """First word and count of words of each paragraph of `shortest` or more words: each line, and in texts with blank lines each block of several lines between them."""
+    if not len(starts):
+        return np.zeros(0, np.int64), np.zeros(0, np.int64)
+    line_ends = np.flatnonzero(data == 10)
+    line = np.searchsorted(line_ends, starts)
+    new_text = np.append(True, np.diff(texts) != 0)
+    new_line = new_text | np.append(True, np.diff(line) != 0)
+    new_block = new_text | np.append(True, np.diff(line) > 1)
+    first, block = np.flatnonzero(new_line), np.flatnonzero(new_block)
+    count, size = np.diff(np.append(first, len(starts))), np.diff(np.append(block, len(starts)))
+    parted = np.bincount(texts, new_block & ~new_text) > 0
+    several = (size > count[np.searchsorted(first, block)]) & parted[texts[block]]
+    first, count = np.concatenate([first, block[several]]), np.concatenate([count, size[several]])
+    return first[count >= shortest], count[count >= shortest]
+
+
+def paragraph_keys(hashes: np.ndarray, first: np.ndarray, count: np.ndarray):
+    """Two independent 64-bit hashes of the words of each paragraph."""
+    bounds = np.cumsum(count) - count
+    inside = np.arange(int(count.sum())) - np.repeat(bounds, count)
+    words, place = hashes[np.repeat(first, count) + inside], inside.astype(np.uint64) + U(1)
+    with np.errstate(over="ignore"):
+        key = mix64(np.add.reduceat(mix64(words + place * U(0x9E3779B97F4A7C15)), bounds))
+        proof = mix64(np.add.reduceat(mix64(words ^ (place * U(0xC2B2AE3D27D4EB4F))), bounds))
+    return key, proof
+
+
+def places(docs: DataFrame, shortest: int = 1) -> DataFrame:
+    """Occurrences: of anchored passages (kind 1) and of paragraphs (kind 2), with code-point spans in the whole text.
 
     key and proof are independent 64-bit hashes of the words; equal in both, passages count as equal.
     """
@@ -76,21 +104,10 @@ def places(docs: DataFrame) -> DataFrame:
                 origin = points[offsets[:-1] - base]
                 begin = anchors(hashes, texts)
                 rows = [(1, fold(hashes, begin, PASSAGE, 0x9E3779B97F4A7C15), fold(hashes, begin, PASSAGE, 0xC2B2AE3D27D4EB4F), texts[begin], starts[begin], ends[begin + PASSAGE - 1] if len(begin) else begin)]
-                # Lines: words between two line ends.
-                if len(starts):
-                    line = np.searchsorted(np.flatnonzero(data == 10), starts) + texts * (len(data) + 1)
-                    first = np.flatnonzero(np.append(True, np.diff(line) != 0))
-                    count = np.diff(np.append(first, len(line)))
-                    first, count = first[count >= LONG], count[count >= LONG]
-                    rank = np.arange(len(hashes)).astype(np.uint64)
-                    if len(first):
-                        index = np.concatenate([np.arange(a, a + c) for a, c in zip(first, count)])
-                        inside = (rank[index] - np.repeat(rank[first], count)) + U(1)
-                        with np.errstate(over="ignore"):
-                            bounds = np.cumsum(count) - count
-                            key = mix64(np.add.reduceat(mix64(hashes[index] + inside * U(0x9E3779B97F4A7C15)), bounds))
-                            proof = mix64(np.add.reduceat(mix64(hashes[index] ^ (inside * U(0xC2B2AE3D27D4EB4F))), bounds))
-                        rows.append((2, key, proof, texts[first], starts[first], ends[first + count - 1]))
+                first, count = paragraphs(data, starts, texts, shortest)
+                if len(first):
+                    key, proof = paragraph_keys(hashes, first, count)
+                    rows.append((2, key, proof, texts[first], starts[first], ends[first + count - 1]))
                 for kind, key, proof, owner, a, b in rows:
                     take = pa.array(owner)
                     yield pa.RecordBatch.from_arrays(
@@ -102,31 +119,30 @@ def places(docs: DataFrame) -> DataFrame:
     return rows.mapInArrow(run, PLACES)
 
 
-def long_lines(docs: DataFrame) -> DataFrame:
-    """uid and text of the lines of LONG or more words; uid is the key that `places` gives them."""
+def signed_paragraphs(docs: DataFrame, shortest: int = 1) -> DataFrame:
+    """uid and text of the paragraphs of SIGNED or more words; uid is the key that `places` gives them. A paragraph that repeats within a task comes once."""
 
     def run(batches):
         import pyarrow as pa
 
+        seen: set[int] = set()
         for batch in batches:
             for part in slices(batch, 1 << 19):
                 buffer, offsets = arrow_text(part.column("text"))
                 data = buffer[int(offsets[0]) : int(offsets[-1])]
                 starts, ends, hashes, texts = word_table(buffer, offsets)
-                if not len(starts):
+                first, count = paragraphs(data, starts, texts, max(shortest, SIGNED))
+                if not len(first):
                     continue
-                line = np.searchsorted(np.flatnonzero(data == 10), starts) + texts * (len(data) + 1)
-                first = np.flatnonzero(np.append(True, np.diff(line) != 0))
-                count = np.diff(np.append(first, len(line)))
-                first, count = first[count >= LONG], count[count >= LONG]
-                keys, lines = [], []
+                keys = paragraph_keys(hashes, first, count)[0].view(np.int64)
+                held, lines = [], []
                 raw = data.tobytes()
-                for a, c in zip(first.tolist(), count.tolist()):
-                    with np.errstate(over="ignore"):
-                        inside = np.arange(1, c + 1).astype(np.uint64)
-                        keys.append(mix64(np.add.reduce(mix64(hashes[a : a + c] + inside * U(0x9E3779B97F4A7C15)), keepdims=True))[0])
-                    lines.append(raw[starts[a] : ends[a + c - 1]].decode("utf-8", "replace"))
-                yield pa.RecordBatch.from_arrays([pa.array(np.array(keys, np.uint64).view(np.int64)), pa.array(lines, pa.string())], ["uid", "text"])
+                for k, a, c in zip(keys.tolist(), first.tolist(), count.tolist()):
+                    if k not in seen:
+                        seen.add(k)
+                        held.append(k)
+                        lines.append(raw[starts[a] : ends[a + c - 1]].decode("utf-8", "replace"))
+                yield pa.RecordBatch.from_arrays([pa.array(held, pa.int64()), pa.array(lines, pa.string())], ["uid", "text"])
 
     return docs.select(text_or_empty().alias("text")).mapInArrow(run, "uid long, text string")
 
@@ -187,17 +203,18 @@ def equal_runs(matches: DataFrame, docs: DataFrame, share: int = 256) -> DataFra
     return both.select("text_hash", "first_hash", "at", "first_at", "text", "first_text").mapInArrow(run, RUNS)
 
 
-def repeated_spans(docs: DataFrame, bands: Bands = BANDS) -> DataFrame:
+def repeated_spans(docs: DataFrame, bands: Bands = BANDS, shortest: int = 1) -> DataFrame:
     """doc_id, text_hash, start, end, keeper (the doc_id that keeps the passage) of each passage or paragraph to be cut.
 
     Passages of PASSAGE words at anchors count as repeated if equal in all words, and are cut with all the words around
-    them that equal the keeper's; paragraphs are lines of LONG or more
-    words, and join by MinHash bands tuned for high recall, exact Jaccard and components. The first occurrence, by
+    them that equal the keeper's; paragraphs are
+    lines, and blocks of lines between blank ones, of `shortest` or more words. Those of SIGNED or more join by MinHash bands
+    tuned for high recall, exact Jaccard and components, shorter ones if their words are equal. The first occurrence, by
     doc_id, stays. Any PASSAGE + REACH - 1 = 51 words that occur twice share a passage, wherever they stand in their lines.
     """
-    found = settle(places(docs), "places")
+    found = settle(places(docs, shortest), "places")
     exact = repeats(found.where("kind = 1").drop("kind"), ["key", "proof"])
-    near = near_duplicates(long_lines(docs), bands, "paragraphs")
+    near = near_duplicates(signed_paragraphs(docs, shortest), bands, "paragraphs")
     lines = found.where("kind = 2").drop("kind").join(near.select(F.col("uid").alias("key"), "root"), "key", "left").withColumn("class", F.coalesce("root", "key"))
     fuzzy = repeats(lines.select("class", "doc_id", "text_hash", "start", "end"), ["class"])
     cut = ~(F.col("doc_id").eqNullSafe(F.col("first_doc")) & (F.col("text_hash") == F.col("first_hash")) & (F.col("start") == F.col("first_start")))
@@ -222,14 +239,14 @@ def merged_spans(spans: DataFrame) -> DataFrame:
     return listed.select("doc_id", "text_hash", F.aggregate("all", empty, add).alias("spans"), "keeper")
 
 
-def dedup_passages(docs: DataFrame, bands: Bands = BANDS) -> DataFrame:
+def dedup_passages(docs: DataFrame, bands: Bands = BANDS, shortest: int = 1) -> DataFrame:
     """doc_id, class_id, n_cut, chars_cut, spans (array of start, end in code points, end exclusive), text_hash by row of docs.
 
     class_id is the smallest doc_id that is connected by shared passages. Null text is empty and has no passages; rows that
     repeat id and text are one document and share its spans; documents without repeats are their own class; an empty
     table gives none; of the other columns none is read. `cut_spans` removes the spans.
     """
-    spans = settle(repeated_spans(docs, bands), "spans")
+    spans = settle(repeated_spans(docs, bands, shortest), "spans")
     merged = merged_spans(spans)
     linked = components(spans.select(F.col("doc_id").alias("a"), F.col("keeper").alias("b")), "documents")
     rows = docs.select("doc_id", F.xxhash64(text_or_empty()).alias("text_hash"))

@@ -268,6 +268,25 @@ def test_passages_are_cut_whole(spark):
     assert got == want
 
 
+def test_short_and_wrapped_paragraphs(spark):
+    """Equal paragraphs of any length, near ones of few words, and paragraphs wrapped to other widths are found."""
+    wrap = lambda t, n: "\n".join(" ".join(t.split()[i : i + n]) for i in range(0, len(t.split()), n))
+    equal = [prose(n, 5000 + n) for n in (1, 3, 8, 19, 20, 30, 40, 49)]
+    near = prose(40, 5100)
+    wrapped = prose(200, 5200)
+    edited = wrapped.split()
+    for k in range(7, 200, 70):
+        edited[k] = f"edit{k}"
+    rows = [(0, "\n\n".join([*equal, near, wrap(wrapped, 12)]), "en", "a")]
+    rows += [(10 + k, f"own{k} {prose(15, 5300 + k)}\n{x}\nmine{k} {prose(15, 5400 + k)}", "en", "a") for k, x in enumerate(equal)]
+    rows += [(30, f"own {prose(15, 5500)}\nfirst {near.split(' ', 1)[1]}\nmine {prose(15, 5501)}", "en", "a")]
+    rows += [(31, f"own {prose(15, 5502)}\n\n{wrap(' '.join(edited), 9)}\n\nmine {prose(15, 5503)}", "en", "a")]
+    got = {r["doc_id"]: [(s["start"], s["end"]) for s in r["spans"]] for r in passage_dedup.dedup_passages(table(spark, rows)).collect()}
+    texts = {i: t for i, t, *_ in rows}
+    for i, t in texts.items():
+        assert [t[a:b] for a, b in got[i]] == ([] if i == 0 else [t.split("\n\n")[1]] if i == 31 else [t.split("\n")[1]])
+
+
 def shingles(t):
     w = [x for x in re.split(r"[\x20\x09-\x0D]+", t or "") if x]
     return {tuple(w[i : i + 5]) for i in range(len(w) - 4)} or ({tuple(w)} if w else set())
