@@ -40,17 +40,20 @@ class Bands:
 
 
 def masks(n: int) -> np.ndarray:
-    """A hash function for each: hashes are ordered by their exclusive or with the mask, so the smallest is a fair draw from a set."""
-    return (mix64(np.arange(1, n + 1).astype(np.uint64) * U(0x9E3779B97F4A7C15)) >> U(32)).astype(np.uint32)
+    """A hash function for each: (factor, addend) rows, factors odd. Sets are ordered by h * factor + addend modulo 2^32, a
+    permutation of its own for each, so that every element is the smallest about equally often and the draws are independent."""
+    drawn = mix64(np.arange(1, 2 * n + 1).astype(np.uint64) * U(0x9E3779B97F4A7C15)).reshape(n, 2)
+    return (drawn >> U(32)).astype(np.uint32) | np.array([1, 0], np.uint32)
 
 
 def signature(hashes: np.ndarray, mask: np.ndarray) -> np.ndarray:
-    """Minimum hashes of one set, as the winning hash itself."""
+    """Minimum hashes of one set, one of each function."""
     h = (hashes >> U(32)).astype(np.uint32)
-    low = (h[None, :4096] ^ mask[:, None]).min(axis=1)
+    factor, addend = mask[:, :1], mask[:, 1:]
+    low = (h[None, :4096] * factor + addend).min(axis=1)
     for i in range(4096, len(h), 4096):
-        np.minimum(low, (h[None, i : i + 4096] ^ mask[:, None]).min(axis=1), out=low)
-    return low ^ mask
+        np.minimum(low, (h[None, i : i + 4096] * factor + addend).min(axis=1), out=low)
+    return low
 
 
 def shingled(batch, width: int, column: str = "text"):

@@ -487,6 +487,22 @@ def test_bands():
     assert (x == y).mean() == pytest.approx(0.8, abs=0.07)
 
 
+def test_recall_by_length_of_text():
+    """Pairs of Jaccard 0.8 meet in a band and pass the sketch as often for a few shingles as for many, and estimates spread like independent draws."""
+    b, rng = Bands.tuned(0.8, 0.9995, 8), np.random.default_rng(7)
+    m = masks(b.hashes)
+    for union in (10, 20, 40, 60, 100):
+        found, estimates = 0, []
+        for _ in range(500):
+            h = rng.integers(0, 2**64, union, dtype=np.uint64)
+            shared, half = round(0.8 * union), (union - round(0.8 * union)) // 2
+            x, y = signature(h[: shared + half], m), signature(np.concatenate([h[:shared], h[shared + half :]]), m)
+            near = ((x & 255) == (y & 255)).mean() >= b.doubtful * (1 - 1 / 256) + 1 / 256
+            found += bool(near and (x == y).reshape(b.count, b.rows).all(axis=1).any())
+            estimates.append((x == y).mean())
+        assert found >= 497 and np.std(estimates) < 0.026
+
+
 def test_pipeline(spark, odd, none):
     docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet")
     before = docs
