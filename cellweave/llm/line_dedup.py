@@ -14,15 +14,14 @@ from cellweave.llm.common import components, discard, likely_among, repeats, set
 SHINGLE = 10  # characters
 SIMILARITY = 0.8
 ROWS, BANDS = 3, 9  # a pair at 0.8 meets in some band with probability 0.998
-SHORT, OVERLAP = 80, 64  # lines under SHORT characters sign all shingles, those from OVERLAP on the ones at word starts: no pair of similarity 0.8 falls between
+# Lines of fewer than FEW distinct shingles sign all of them, those of MANY or more the ones of every fourth hash: lines of similarity 0.8 are both of one kind.
+FEW, MANY = 640, 512
 SKETCH = 48  # minimum hashes of which a line keeps a byte, eight to a BIGINT
 LIKELY = 0.5  # share of equal bytes under which a pair is not compared exactly: some four standard errors under SIMILARITY
 SMALL = 8  # members up to which a bucket is compared pair by pair at once
 BLOCK = 1024  # lines of a block of a larger bucket; every two blocks meet in the join
 
 EVERY = rf"(?s)(?=(.{{{SHINGLE}}}))"
-# At each run of characters below U+0250 without spaces, and at any other character.
-AT_STARTS = rf"(?s)(?=(.{{{SHINGLE}}}))(?:[!-ɏ]+|\S)"
 
 
 def lines_of(docs: DataFrame) -> DataFrame:
@@ -35,16 +34,16 @@ def lines_of(docs: DataFrame) -> DataFrame:
 def band_keys(lines: DataFrame) -> DataFrame:
     """uid, family, keys (of bands) and sketch (packed bytes of minimum hashes), by distinct line. Shingles are exploded and each hash function is a minimum in one aggregate, so all stays in generated code."""
     distinct = lines.select("uid", "line").dropDuplicates(["uid"])
-    size = F.char_length("line")
-    families = F.array(
-        F.when((size >= SHINGLE) & (size < SHORT), F.struct(F.lit(0).alias("family"), F.regexp_extract_all("line", F.lit(EVERY), F.lit(1)).alias("s"))),
-        F.when(size >= OVERLAP, F.struct(F.lit(1).alias("family"), F.regexp_extract_all("line", F.lit(AT_STARTS), F.lit(1)).alias("s"))),
-    )
-    each = distinct.select("uid", F.explode(F.filter(families, lambda f: f.isNotNull())).alias("f")).select("uid", "f.family", F.explode("f.s").alias("s"))
-    each = each.select("uid", "family", F.xxhash64("s").alias("h"))
+    distinct = distinct.where(F.char_length("line") >= SHINGLE).select("uid", F.array_distinct(F.regexp_extract_all("line", F.lit(EVERY), F.lit(1))).alias("s"))
+    size = F.size("s")
+    families = F.filter(F.array(F.when(size < FEW, F.lit(0)), F.when(size >= MANY, F.lit(1))), lambda f: f.isNotNull())
+    each = distinct.select("uid", families.alias("families"), F.explode("s").alias("s")).select("uid", "families", F.xxhash64("s").alias("h"))
+    each = each.select("uid", F.explode("families").alias("family"), "h").where((F.col("family") == 0) | (F.shiftrightunsigned("h", 40).bitwiseAND(F.lit(3)) == 0))
+    each = each.select("uid", "family", F.col("h").bitwiseAND(F.lit(2**31 - 1)).alias("h"))
     rng = random.Random(4)
-    # Ordering hashes by their exclusive or with a random mask is a random order of its own for each mask.
-    low = [F.min(F.col("h").bitwiseXOR(F.lit(rng.getrandbits(63)))).alias(f"m{i}") for i in range(max(SKETCH, ROWS * BANDS))]
+    # h * odd + addend modulo 2^32 is a random order of its own for each hash function; 31 bits by 31 bits stay within a BIGINT.
+    draw = lambda: (F.col("h") * F.lit(rng.getrandbits(31) | 1) + F.lit(rng.getrandbits(32))).bitwiseAND(F.lit(2**32 - 1))
+    low = [F.min(draw()).alias(f"m{i}") for i in range(max(SKETCH, ROWS * BANDS))]
     byte = lambda i, k: F.shiftleft(F.col(f"m{i}").bitwiseAND(F.lit(255)), 8 * k)
     sketch = [reduce(lambda a, b: a.bitwiseOR(b), [byte(i + k, k) for k in range(8)]).alias(f"s{i // 8}") for i in range(0, SKETCH, 8)]
     keys = F.array(*[F.xxhash64(F.lit(b), "family", *[f"m{b * ROWS + r}" for r in range(ROWS)]) for b in range(BANDS)])
@@ -93,21 +92,21 @@ def candidates(keyed: DataFrame) -> tuple[DataFrame, DataFrame, list[DataFrame]]
 
 
 def agree(a: str, b: str) -> Column:
-    """Whether the sketches in columns a{k} and b{k} agree in LIKELY of their bytes; true where a line has none."""
+    """Whether the sketches in columns a{k} and b{k} agree in LIKELY of their bytes."""
     same = lambda k, i: (F.shiftrightunsigned(F.col(f"{a}{k}").bitwiseXOR(F.col(f"{b}{k}")), 8 * i).bitwiseAND(F.lit(255)) == 0).cast("int")
     agreed = reduce(lambda x, y: x + y, [same(k, i) for k in range(SKETCH // 8) for i in range(8)])
-    return F.coalesce(agreed >= LIKELY * SKETCH, F.lit(True))
+    return agreed >= LIKELY * SKETCH
 
 
 def sketches(keys: DataFrame, uid: str, prefix: str) -> DataFrame:
-    """uid, and the words of the sketch at word starts; lines without one are left out."""
-    return keys.where("family = 1").select(F.col("uid").alias(uid), *[F.col(f"s{k}").alias(f"{prefix}{k}") for k in range(SKETCH // 8)])
+    """uid, family, and the words of the sketch."""
+    return keys.select(F.col("uid").alias(uid), "family", *[F.col(f"s{k}").alias(f"{prefix}{k}") for k in range(SKETCH // 8)])
 
 
 def likely(pairs: DataFrame, keys: DataFrame) -> DataFrame:
-    """The pairs whose sketches agree in LIKELY of their bytes; pairs with a line too short for a sketch at word starts all stay."""
-    both = pairs.join(sketches(keys, "a", "a_s"), "a", "left").join(sketches(keys, "b", "b_s"), "b", "left")
-    return both.where(agree("a_s", "b_s")).select("a", "b")
+    """The pairs whose sketches agree in LIKELY of their bytes, in some family that both lines are of."""
+    both = pairs.join(sketches(keys, "a", "a_s"), "a").join(sketches(keys, "b", "b_s"), ["b", "family"])
+    return both.where(agree("a_s", "b_s")).select("a", "b").distinct()
 
 
 def unjoined(members: DataFrame, near: DataFrame, keys: DataFrame, block: int | None = None) -> DataFrame:
@@ -121,9 +120,9 @@ def unjoined(members: DataFrame, near: DataFrame, keys: DataFrame, block: int |
     blocks = F.ceil(F.col("n") / F.lit(block or BLOCK)).cast("int")
     jobs = F.transform(F.sequence(F.lit(0), F.col("blocks") - 1), lambda k: F.struct(F.least(k, F.col("own")).alias("first"), F.greatest(k, F.col("own")).alias("second")))
     dealt = rooted.withColumn("blocks", blocks).withColumn("own", F.pmod(F.xxhash64("uid", F.lit(5)), F.col("blocks")).cast("int")).withColumn("job", F.explode(jobs))
-    dealt = dealt.join(sketches(keys, "uid", "s"), "uid", "left").select("key", "job.first", "job.second", "own", "uid", "root", *[f"s{k}" for k in range(SKETCH // 8)])
+    dealt = dealt.join(sketches(keys, "uid", "s"), "uid").select("key", "family", "job.first", "job.second", "own", "uid", "root", *[f"s{k}" for k in range(SKETCH // 8)])
     x, y = dealt.alias("x"), dealt.alias("y")
-    met = [F.col(f"x.{c}") == F.col(f"y.{c}") for c in ("key", "first", "second")]
+    met = [F.col(f"x.{c}") == F.col(f"y.{c}") for c in ("key", "family", "first", "second")]
     once = F.when(F.col("x.first") == F.col("x.second"), F.col("x.uid") < F.col("y.uid")).otherwise(F.col("x.own") < F.col("y.own"))
     pairs = x.join(y, [*met, F.col("x.root") != F.col("y.root"), once, agree("x.s", "y.s")])
     return pairs.select(F.least("x.uid", "y.uid").alias("a"), F.greatest("x.uid", "y.uid").alias("b")).distinct()

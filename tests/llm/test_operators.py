@@ -214,7 +214,7 @@ def test_line_dedup_compares_all_of_large_buckets(spark):
     for x in line_dedup.band_keys(line_dedup.lines_of(docs)).join(line_dedup.lines_of(docs).select("uid", "doc_id"), "uid").collect():
         for key in x["keys"]:
             met.setdefault(key, []).append(x["doc_id"])
-    assert max(map(len, met.values())) > 500
+    assert max(map(len, met.values())) > 100
     sets = [{x[i : i + 10] for i in range(len(x) - 9)} for x in lines]
     edges = {(a, b) for m in met.values() for a in m for b in m if a < b and len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b])}
     up = list(range(len(lines)))
@@ -223,13 +223,34 @@ def test_line_dedup_compares_all_of_large_buckets(spark):
         up = [x if u == y else u for u in up] if x != y else up
     keep = line_dedup.BLOCK
     try:
-        line_dedup.BLOCK = 100
+        line_dedup.BLOCK = 30
         got = {x["doc_id"]: x["removed"][0]["keeper_doc"] for x in line_dedup.removed_lines(docs).collect()}
     finally:
         line_dedup.BLOCK = keep
     assert got == {i: u for i, u in enumerate(up) if u != i}
 
 
+def test_line_dedup_of_long_tokens_and_repeats(spark):
+    """Pairs of similarity 0.8 and a little more: lines of one unbroken token, of three, and lines that repeat few shingles."""
+    r, pairs = random.Random(21), []
+    cut = lambda x: {x[i : i + 10] for i in range(len(x) - 9)}
+    for k in range(360):
+        x = "".join(r.choice("abcdefghijklmnopqrstuvwxyz0123456789") for _ in range(r.randint(150, 300)))
+        x = x if k % 3 == 0 else f"{x[:60]} {x[60:110]} {x[110:160]}" if k % 3 == 1 else x[:60] * r.randint(2, 4)
+        y = x
+        while True:
+            i = r.randrange(len(y))
+            z = y[:i] + "#" + y[i + 1 :]
+            if len(cut(x) & cut(z)) < 0.8 * len(cut(x) | cut(z)):
+                break
+            y = z
+        if y != x:
+            pairs.append((x, y))
+    docs = table(spark, [(2 * i + k, x, "en", "a") for i, p in enumerate(pairs) for k, x in enumerate(p)])
+    got = {(x["doc_id"], x["removed"][0]["keeper_doc"]) for x in line_dedup.removed_lines(docs).collect()}
+    assert all(b == a - 1 and a % 2 for a, b in got) and len(pairs) > 250 and len(got) >= 0.985 * len(pairs)
+
+
 def test_passages(spark, odd, none):
     passage = prose(55, 77)
     clean = [(i, prose(120, 200 + i), "en", "a") for i in range(20, 30)]
