@@ -21,22 +21,32 @@ def ngram_classes(docs: DataFrame, bands: Bands = BANDS) -> DataFrame:
     their like. Null ids are rows too (a class of nothing else has a null id), repeated rows are copies, and an empty table
     gives none. Texts are told apart by a 64-bit hash. Columns of docs beside doc_id and text are not read.
     """
+    rows = docs.select("doc_id", F.xxhash64(text_or_empty()).alias("uid"))
+    classed = distinct_texts(docs, bands)
+    names = classed.groupBy("root").agg(F.min("copy_id").alias("class_id"))
+    named = classed.join(names, "root").select("uid", "copy_id", "class_id", "n_copies", "n_links")
+    return rows.join(named, "uid").select("doc_id", "copy_id", "class_id", "n_copies", "n_links")
+
+
+def distinct_texts(docs: DataFrame, bands: Bands) -> DataFrame:
+    """uid, root (of its class), copy_id, n_copies, n_links by distinct text."""
     rows = docs.select("doc_id", F.xxhash64(text_or_empty()).alias("uid"), text_or_empty().alias("text"))
     copies = rows.groupBy("uid").agg(F.min("doc_id").alias("copy_id"), F.count("*").alias("n_copies"))
     copies = settle(copies, "copies")
     near = near_duplicates(rows.select("uid", "text"), bands)
     classed = copies.join(near, "uid", "left").withColumn("root", F.coalesce("root", "uid"))
-    classed = settle(classed.select("uid", "root", "copy_id", "n_copies", F.coalesce("links", F.lit(0)).alias("n_links")), "classed")
-    names = classed.groupBy("root").agg(F.min("copy_id").alias("class_id"))
-    named = classed.join(names, "root").select("uid", "copy_id", "class_id", "n_copies", "n_links")
-    return rows.select("doc_id", "uid").join(named, "uid").select("doc_id", "copy_id", "class_id", "n_copies", "n_links")
+    return settle(classed.select("uid", "root", "copy_id", "n_copies", F.coalesce("links", F.lit(0)).alias("n_links")), "classed")
 
 
 def keep_one_of_each(docs: DataFrame, bands: Bands = BANDS) -> DataFrame:
-    """docs without all but one document of each class: the one of the smallest id stays (nulls last; of rows with one id, the first text)."""
-    first = ngram_classes(docs, bands).where(F.col("doc_id").eqNullSafe(F.col("class_id"))).select("doc_id").distinct()
-    kept = docs.join(first.withColumnRenamed("doc_id", "_id"), F.col("doc_id").eqNullSafe(F.col("_id")), "left_semi")
-    return kept
+    """docs without all but one row of each class: the one of the smallest id stays (nulls last; of texts with one id, that of the smallest hash; of rows with one id and text, any)."""
+    least = F.min(F.struct(F.col("copy_id").isNull().alias("none"), "copy_id", "uid")).alias("least")
+    first = distinct_texts(docs, bands).groupBy("root").agg(least).select(F.col("least.copy_id").alias("_id"), F.col("least.uid").alias("_uid"))
+    first = first.withColumn("_id", F.col("_id").cast("long")).withColumn("_key", F.xxhash64("_uid", "_id"))  # of id and text, so that many copies of a text are no hot key
+    uid = F.xxhash64(text_or_empty())
+    kept = docs.withColumn("_key", F.xxhash64(uid, F.col("doc_id").cast("long"))).join(first, "_key")
+    kept = kept.where((uid == F.col("_uid")) & F.col("doc_id").eqNullSafe(F.col("_id")))
+    return kept.dropDuplicates(["_key", "_uid"]).select(*docs.columns)
 
 
 def op10_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:

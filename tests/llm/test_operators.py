@@ -508,6 +508,15 @@ def test_bands():
     assert (x == y).mean() == pytest.approx(0.8, abs=0.07)
 
 
+def test_one_row_of_each_class_stays(spark):
+    """Repeated rows, ids with two texts and null ids: of each class just one row stays."""
+    a, b, c, d = (prose(60, 8000 + k) for k in range(4))
+    rows = [(1, a), (1, a), (2, a), (1, b), (3, b), (None, c), (None, c), (None, d), (4, d), (5, d)]
+    rows += [(0, b), (0, a + " x")]  # the smallest id holds near copies of two classes
+    kept = [(r["doc_id"], r["text"]) for r in ngram_join.keep_one_of_each(table(spark, [(i, t, "en", "a") for i, t in rows])).collect()]
+    assert sorted(kept, key=str) == sorted([(0, a + " x"), (0, b), (None, c), (4, d)], key=str)
+
+
 def test_recall_by_length_of_text():
     """Pairs of Jaccard 0.8 meet in a band and pass the sketch as often for a few shingles as for many, and estimates spread like independent draws."""
     b, rng = Bands.tuned(0.8, 0.9995, 8), np.random.default_rng(7)
