@@ -165,23 +165,22 @@ def pooled(model: ByteGRU, buffer: np.ndarray, offsets: np.ndarray, chunk: int =
     return total / np.maximum(np.diff(offsets), 1)[:, None], votes
 
 
-def training_windows(docs: DataFrame, lang_col: str = "lang", text_col: str = "text", docs_per_lang: int = 240, excerpts: int = 5, max_langs: int = 64):
+def training_windows(docs: DataFrame, lang_col: str = "lang", text_col: str = "text", docs_per_lang: int = 240, excerpts: int = 5):
     """A bounded, class-balanced sample of labelled texts: (windows, labels, languages).
 
-    docs_per_lang texts of each of the max_langs most frequent languages, those with the smallest text hashes, give
+    docs_per_lang texts of every labelled language, those with the smallest text hashes, give
     `excerpts` windows each from places spread over the whole text. Nothing else of the rows is read.
     """
     usable = docs.where(F.col(lang_col).isNotNull() & F.col(text_col).rlike(r"\p{L}")).select(F.col(lang_col).alias("lang"), F.col(text_col).alias("text"))
     hashed = usable.select("lang", F.xxhash64("text").alias("h"))
-    langs = [r["lang"] for r in hashed.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(max_langs).collect()]
     first = hashed.withColumn("rank", F.row_number().over(W.partitionBy("lang").orderBy("h"))).where(F.col("rank") <= docs_per_lang)
-    chosen = [r["h"] for r in first.where(F.col("lang").isin(langs)).select("h").distinct().collect()] if langs else []
+    chosen = [r["h"] for r in first.select("h").distinct().collect()]
     text = F.col("text")
     room = F.greatest(F.char_length(text) - WINDOW, F.lit(1))
     cuts = [F.substring(text, (F.pmod(F.xxhash64("text", F.lit(k)), room) + 1).cast("int"), F.lit(WINDOW)) for k in range(excerpts)]
     rows = usable.where(F.xxhash64("text").isin(chosen)).select("lang", F.array_distinct(F.array(*cuts)).alias("cuts")).distinct().collect() if chosen else []
-    rows = sorted((r["lang"], c.encode()[:WINDOW]) for r in rows for c in r["cuts"] if r["lang"] in langs)
-    langs = sorted(langs)
+    rows = sorted((r["lang"], c.encode()[:WINDOW]) for r in rows for c in r["cuts"])
+    langs = sorted({lang for lang, _ in rows})
     x = np.full((len(rows), WINDOW), PAD, np.uint16)
     for i, (_, b) in enumerate(rows):
         x[i, : len(b)] = np.frombuffer(b, np.uint8)

@@ -517,6 +517,12 @@ def test_one_row_of_each_class_stays(spark):
     assert sorted(kept, key=str) == sorted([(0, a + " x"), (0, b), (None, c), (4, d)], key=str)
 
 
+def test_all_languages_are_taught(spark):
+    docs = table(spark, [(i, f"{prose(12, i)} {i}", f"l{i:02d}", "a") for i in range(70)])
+    _, y, langs = language_id.training_windows(docs)
+    assert langs == [f"l{i:02d}" for i in range(70)] and set(y.tolist()) == set(range(70))
+
+
 def test_recall_by_length_of_text():
     """Pairs of Jaccard 0.8 meet in a band and pass the sketch as often for a few shingles as for many, and estimates spread like independent draws."""
     b, rng = Bands.tuned(0.8, 0.9995, 8), np.random.default_rng(7)
