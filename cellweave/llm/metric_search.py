@@ -116,7 +116,7 @@ def build_index(vectors: DataFrame, shard_rows: int = SHARD) -> DataFrame:
     """
     vectors = settle(vectors, "vectors")
     sizes = vectors.groupBy("dims").agg(F.count("*").alias("n"), F.max(F.aggregate("v", F.lit(0.0), lambda a, x: a + x * x)).alias("norm2"))
-    dealt = vectors.join(F.broadcast(sizes.limit(100_000)), "dims")  # one row for each length of vector
+    dealt = vectors.join(sizes, "dims")  # one row for each length of vector; broadcast where these are few
     shard = F.pmod(F.xxhash64("vec_id", "v"), F.ceil(F.col("n") / F.lit(shard_rows)))
 
     def build(key, table):

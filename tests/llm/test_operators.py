@@ -523,6 +523,15 @@ def test_all_languages_are_taught(spark):
     assert langs == [f"l{i:02d}" for i in range(70)] and set(y.tolist()) == set(range(70))
 
 
+def test_lengths_of_vectors_are_not_capped(spark, monkeypatch):
+    """No length of vector is left out of the index by a limit."""
+    rows = [(i, [float(i)] * (1 + i % 5)) for i in range(50)]
+    vectors = metric_search.quantized(spark.createDataFrame(rows, "vec_id long, embedding array<float>"))
+    monkeypatch.setattr(type(vectors), "limit", lambda self, n: self.where("false"))
+    index = metric_search.build_index(vectors).select("dims").collect()
+    assert sorted(r["dims"] for r in index) == [1, 2, 3, 4, 5]
+
+
 def test_recall_by_length_of_text():
     """Pairs of Jaccard 0.8 meet in a band and pass the sketch as often for a few shingles as for many, and estimates spread like independent draws."""
     b, rng = Bands.tuned(0.8, 0.9995, 8), np.random.default_rng(7)
