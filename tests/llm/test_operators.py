@@ -197,8 +197,8 @@ def test_line_dedup_against_brute_force(spark):
     assert want * 0.95 <= got <= want
 
 
-def test_line_dedup_compares_all_of_large_buckets(spark):
-    """Families of lines that share one stretch fill large buckets; every pair that meets there and is alike is joined, also over blocks."""
+def test_line_dedup_compares_all_of_large_buckets(spark, monkeypatch):
+    """Families of lines that share one stretch are put into one bucket of 900; every pair alike is joined, also over blocks."""
     r = random.Random(12)
     common, lines = prose(26, 700), []
     for k in range(300):
@@ -210,23 +210,16 @@ def test_line_dedup_compares_all_of_large_buckets(spark):
             lines.append(f"{common} {' '.join(w)}")
     lines = sorted(set(lines))
     docs = table(spark, [(i, x, "en", "a") for i, x in enumerate(lines)])
-    met = {}
-    for x in line_dedup.band_keys(line_dedup.lines_of(docs)).join(line_dedup.lines_of(docs).select("uid", "doc_id"), "uid").collect():
-        for key in x["keys"]:
-            met.setdefault(key, []).append(x["doc_id"])
-    assert max(map(len, met.values())) > 100
+    signed = line_dedup.band_keys
+    monkeypatch.setattr(line_dedup, "band_keys", lambda rows: signed(rows).withColumn("keys", F.array(F.lit(7).cast("long"))))
+    monkeypatch.setattr(line_dedup, "BLOCK", 100, raising=False)
     sets = [{x[i : i + 10] for i in range(len(x) - 9)} for x in lines]
-    edges = {(a, b) for m in met.values() for a in m for b in m if a < b and len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b])}
+    edges = {(a, b) for b in range(len(lines)) for a in range(b) if len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b])}
     up = list(range(len(lines)))
     for a, b in edges:
         x, y = sorted((up[a], up[b]))
         up = [x if u == y else u for u in up] if x != y else up
-    keep = line_dedup.BLOCK
-    try:
-        line_dedup.BLOCK = 30
-        got = {x["doc_id"]: x["removed"][0]["keeper_doc"] for x in line_dedup.removed_lines(docs).collect()}
-    finally:
-        line_dedup.BLOCK = keep
+    got = {x["doc_id"]: x["removed"][0]["keeper_doc"] for x in line_dedup.removed_lines(docs).collect()}
     assert got == {i: u for i, u in enumerate(up) if u != i}
 
 
