@@ -174,7 +174,7 @@ class PieceLattice:
             step += 1
         return out[::-1]
 
-    def encode(self, texts: list[str], keys: np.ndarray, rows: int = 8192) -> list[np.ndarray]:
+    def encode(self, texts: list[str], keys: np.ndarray, rows: int = 2048) -> list[np.ndarray]:
         """Ids of one sampled segmentation of each text; keys: 64-bit numbers that fix the sample of each text.
 
         A text is cut before each space or line end; pieces do not cross these places, so chunks are segmented by
@@ -294,7 +294,7 @@ def sample_pieces(docs: DataFrame, model_path: str, key_cols: list[str], text_co
 
         lattice = _lattice(model_path, sharpness)
         for batch in batches:
-            for part in slices(batch, 4 << 20):
+            for part in slices(batch, 1 << 20):
                 texts = part.column("text").to_pylist()
                 found = lattice.encode(texts, np.asarray(part.column("h").to_numpy(zero_copy_only=False)).astype(np.int64).view(np.uint64))
                 bounds = np.append(0, np.cumsum([len(x) for x in found])).astype(np.int32)
