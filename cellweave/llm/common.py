@@ -38,18 +38,21 @@ def settle(df: DataFrame, name: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
-FREEING = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+# While a table is written: its shuffle files are removed once it is, not when the driver next collects garbage, and Python workers get small batches.
+WRITING = {"spark.sql.classic.shuffleDependency.fileCleanup.enabled": "true", "spark.sql.execution.arrow.maxRecordsPerBatch": "1024", "spark.sql.execution.arrow.maxBytesPerBatch": str(8 << 20)}
 
 
 def write_freeing(df: DataFrame, path: str) -> None:
-    """Writes df as Parquet, and has its shuffle files removed once it is written, not when the driver next collects garbage."""
+    """Writes df as Parquet under the settings WRITING, and puts back what was set before."""
     conf = df.sparkSession.conf
-    before = conf.get(FREEING, "false")
-    conf.set(FREEING, "true")
+    before = {k: conf.get(k, None) for k in WRITING}
+    for k, v in WRITING.items():
+        conf.set(k, v)
     try:
         df.write.parquet(path)
     finally:
-        conf.set(FREEING, before)
+        for k, v in before.items():
+            conf.unset(k) if v is None else conf.set(k, v)
 
 
 def discard(spark: SparkSession, df: DataFrame) -> None:
