@@ -3,25 +3,22 @@
 from __future__ import annotations
 
 import random
+from contextlib import contextmanager
 from functools import reduce
 
 from pyspark.sql import Column, DataFrame, SparkSession
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from cellweave.llm.common import components, discard, likely_among, repeats, settle, text_or_empty
 
-SHINGLE = 10  # characters
+SHINGLE = 10  # UTF-16 code units
 SIMILARITY = 0.8
-ROWS, BANDS = 3, 9  # a pair at 0.8 meets in some band with probability 0.998
-# Lines of fewer than FEW distinct shingles sign all of them, those of MANY or more the ones of every fourth hash: lines of similarity 0.8 are both of one kind.
-FEW, MANY = 640, 512
-SKETCH = 48  # minimum hashes of which a line keeps a byte, eight to a BIGINT
-LIKELY = 0.5  # share of equal bytes under which a pair is not compared exactly: some four standard errors under SIMILARITY
-SMALL = 8  # members up to which a bucket is compared pair by pair at once
-BLOCK = 1024  # lines of a block of a larger bucket; every two blocks meet in the join
-
-EVERY = rf"(?s)(?=(.{{{SHINGLE}}}))"
+ROWS, BANDS = 3, 10  # a pair at 0.8 meets in some band with probability 0.999
+LONG, BRIEF = 256, 64  # shingles, repeats included: lines of fewer than LONG are signed by all, those of BRIEF or more by the quarter of them that hash to 0 modulo 4
+STEP = 8  # shingles that one generated row holds
+SKETCH = 24  # minimum hashes of which a line keeps a byte, eight to a BIGINT
+LIKELY = 9  # equal bytes without which a pair is not compared exactly: at similarity 0.8 that happens once in 10^6 pairs
+BLOCK = 1024  # lines of a block of a bucket; every two blocks meet in the join
 
 
 def lines_of(docs: DataFrame) -> DataFrame:
@@ -31,71 +28,85 @@ def lines_of(docs: DataFrame) -> DataFrame:
     return rows.where(F.col("line").rlike(r"\S")).withColumn("uid", F.xxhash64("line"))
 
 
-def band_keys(lines: DataFrame) -> DataFrame:
-    """uid, family, keys (of bands) and sketch (packed bytes of minimum hashes), by distinct line. Shingles are exploded and each hash function is a minimum in one aggregate, so all stays in generated code."""
-    distinct = lines.select("uid", "line").dropDuplicates(["uid"])
-    distinct = distinct.where(F.char_length("line") >= SHINGLE).select("uid", F.array_distinct(F.regexp_extract_all("line", F.lit(EVERY), F.lit(1))).alias("s"))
-    size = F.size("s")
-    families = F.filter(F.array(F.when(size < FEW, F.lit(0)), F.when(size >= MANY, F.lit(1))), lambda f: f.isNotNull())
-    each = distinct.select("uid", families.alias("families"), F.explode("s").alias("s")).select("uid", "families", F.xxhash64("s").alias("h"))
-    each = each.select("uid", F.explode("families").alias("family"), "h").where((F.col("family") == 0) | (F.shiftrightunsigned("h", 40).bitwiseAND(F.lit(3)) == 0))
-    each = each.select("uid", "family", F.col("h").bitwiseAND(F.lit(2**31 - 1)).alias("h"))
-    rng = random.Random(4)
-    # h * odd + addend modulo 2^32 is a random order of its own for each hash function; 31 bits by 31 bits stay within a BIGINT.
-    draw = lambda: (F.col("h") * F.lit(rng.getrandbits(31) | 1) + F.lit(rng.getrandbits(32))).bitwiseAND(F.lit(2**32 - 1))
-    low = [F.min(draw()).alias(f"m{i}") for i in range(max(SKETCH, ROWS * BANDS))]
-    byte = lambda i, k: F.shiftleft(F.col(f"m{i}").bitwiseAND(F.lit(255)), 8 * k)
-    sketch = [reduce(lambda a, b: a.bitwiseOR(b), [byte(i + k, k) for k in range(8)]).alias(f"s{i // 8}") for i in range(0, SKETCH, 8)]
-    keys = F.array(*[F.xxhash64(F.lit(b), "family", *[f"m{b * ROWS + r}" for r in range(ROWS)]) for b in range(BANDS)])
-    return each.groupBy("uid", "family").agg(*low).select("uid", "family", keys.alias("keys"), *sketch)
+def units(line: Column) -> Column:
+    """The line with two bytes a code unit, so that a shingle is a slice at a known place."""
+    return F.encode(line, "UTF-16BE")
+
 
+def shingle_at(units: Column, i: Column) -> Column:
+    """64-bit hash of the shingle that starts at code unit i."""
+    return F.xxhash64(F.substring(units, 2 * i + 1, F.lit(2 * SHINGLE)))
 
-def pairs_of(lists: DataFrame) -> DataFrame:
-    """All pairs (a, b), a before b, of short lists `uids`."""
-    pairs = F.flatten(F.transform("uids", lambda x, i: F.transform(F.slice("uids", i + 2, F.size("uids")), lambda y: F.struct(F.least(x, y).alias("a"), F.greatest(x, y).alias("b")))))
-    return lists.select(F.explode(pairs).alias("p")).select("p.a", "p.b")
 
+@contextmanager
+def unchecked(spark: SparkSession):
+    """Products made within wrap around and are not checked for overflow."""
+    before = spark.conf.get("spark.sql.ansi.enabled")
+    spark.conf.set("spark.sql.ansi.enabled", "false")
+    try:
+        yield
+    finally:
+        spark.conf.set("spark.sql.ansi.enabled", before)
 
-def bucket_pairs(members: DataFrame) -> DataFrame:
-    """First candidate pairs of buckets (key, n, uid, score), in proportion to their members; `unjoined` gives all others that matter.
 
-    Up to SMALL members are paired all with all. A larger bucket pairs each member with the hub, its member of the
-    highest score, and with the two before it in score order within a part of the bucket.
+def signatures(lines: DataFrame, whole: bool = False) -> DataFrame:
+    """uid, family, shingles (repeats included) and minimum hashes m0, m1, ... of lines (uid, line). Family 0 signs all shingles
+    of a line, family 1 a quarter of them; whole: family 0 only, of lines of any length.
+
+    Shingles are generated, and each hash function is a minimum in one aggregate, so all stays in generated code. Equal
+    lines have one signature; partial minima combine before the shuffle, so they are no hot key.
     """
-    small = members.where(F.col("n") <= SMALL).groupBy("key").agg(F.array_sort(F.collect_set("uid")).alias("uids"))
-    large = members.where(F.col("n") > SMALL)
-    hubs = large.groupBy("key").agg(F.max("score").alias("top"))
-    hub = large.join(hubs, "key").where("score = top").groupBy("key").agg(F.min("uid").alias("hub"))
-    star = large.join(hub, "key").select(F.least("uid", "hub").alias("a"), F.greatest("uid", "hub").alias("b"))
-    order = W.partitionBy("key", F.floor(F.log2(F.col("score") + 1))).orderBy(F.desc("score"), "uid")
-    beside = [large.select("uid", F.lag("uid", k).over(order).alias("o")).where("o is not null").select(F.least("uid", "o").alias("a"), F.greatest("uid", "o").alias("b")) for k in (1, 2)]
-    return pairs_of(small).union(star).union(beside[0]).union(beside[1])
+    held = lines.select("uid", units(F.col("line")).alias("u")).where(F.octet_length("u") >= 2 * SHINGLE).withColumn("n", (F.octet_length("u") / 2).cast("int") - (SHINGLE - 1))
+    rows = held.select("uid", "u", "n", F.explode(F.sequence(F.lit(0), F.col("n") - 1, F.lit(STEP))).alias("i"))
+    some = F.array(*[F.when(F.col("i") + k < F.col("n"), shingle_at(F.col("u"), F.col("i") + k)) for k in range(STEP)])
+    each = rows.select("uid", "n", F.explode(some).alias("h")).where("h is not null")
+    short, quarter = F.col("n") < LONG, (F.col("n") >= BRIEF) & (F.shiftrightunsigned("h", 40).bitwiseAND(F.lit(3)) == 0)
+    which = F.array(F.lit(0)) if whole else F.when(short & quarter, F.array(F.lit(0), F.lit(1))).when(short, F.array(F.lit(0))).when(quarter, F.array(F.lit(1)))
+    each = each.select("uid", "n", "h", F.explode(which).alias("family"))
+    rng = random.Random(4)
+    with unchecked(lines.sparkSession):  # h * odd modulo 2^64 is a random order of its own for each hash function
+        least = [F.min(F.shiftrightunsigned(F.col("h") * F.lit(rng.getrandbits(62) | 1), 32)).alias(f"m{i}") for i in range(ROWS * BANDS)]
+        return each.groupBy("uid", "family").agg(F.max("n").alias("shingles"), *least)
+
+
+def band_keys(lines: DataFrame) -> DataFrame:
+    """uid, family, keys (of bands) and sketch (packed bytes of minimum hashes), by distinct line of one shingle or more. Written to the shared folder.
+
+    Lines alike share a family: both are short, or neither is brief, or one of them repeats most of its shingles, as the
+    mean of its minimum hashes tells; such lines are signed by all shingles as well.
+    """
+    signed = settle(signatures(lines), "line-signatures")
+    low = reduce(lambda a, b: a + b, [F.col(f"m{i}") for i in range(ROWS * BANDS)]) / F.lit(ROWS * BANDS * 2.0**32)
+    scant = (F.col("family") == 1) & (F.col("shingles") >= LONG) & (low * F.col("shingles") > 8)  # half the quarter, or less
+    none = lines.where(F.char_length("line") >= LONG).select("uid").distinct().join(signed.select("uid"), "uid", "left_anti")
+    repeated = settle(signed.where(scant).select("uid").union(none), "line-repetitive")
+    if not repeated.isEmpty():
+        texts = likely_among(lines.select("uid", "line"), "uid", repeated, "uid").join(repeated, "uid", "left_semi")
+        signed = signed.union(signatures(texts, whole=True))
+    byte = lambda i, k: F.shiftleft(F.col(f"m{i}").bitwiseAND(F.lit(255)), 8 * k)
+    sketch = [reduce(lambda a, b: a.bitwiseOR(b), [byte(i + k, k) for k in range(8)]).alias(f"s{i // 8}") for i in range(0, SKETCH, 8)]
+    keys = F.array(*[F.xxhash64(F.lit(b), "family", *[f"m{b * ROWS + r}" for r in range(ROWS)]) for b in range(BANDS)])
+    return settle(signed.select("uid", "family", keys.alias("keys"), *sketch), "line-keys")
 
 
-def candidates(keyed: DataFrame) -> tuple[DataFrame, DataFrame, list[DataFrame]]:
-    """First pairs (a, b) to verify, from rows (uid, key), the members (uid, key, n) of large buckets, and the settled tables that both are read from.
+def candidates(keyed: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """First pairs (a, b) to verify, from rows (uid, key), and the members (uid, key, n) of buckets of more than two lines.
 
-    Buckets of two give their pair from the aggregate itself. Members of large buckets meet once more under the pairs
-    of their large keys, which tells near lines from mere relatives; score is how many lines share keys with a line.
+    A bucket pairs each member with its member of the smallest uid; buckets of two give their only pair from the
+    aggregate itself. What lines that are near each other, but not to that one, leave open, `unjoined` compares.
     """
     met = settle(keyed.groupBy("key").agg(F.count("*").alias("n"), F.min("uid").alias("a"), F.max("uid").alias("b")).where("n > 1"), "line-buckets")
-    two = met.where("n = 2 and a <> b").select("a", "b")
-    large = met.where("n > 2").select("key", "n")
+    large = met.where("n > 2").select("key", "n", "a")
     more = settle(likely_among(keyed, "key", large, "key").join(large, "key"), "line-members")
-    score = more.groupBy("uid").agg(F.sum("n").alias("score"), F.array_sort(F.collect_set(F.when(F.col("n") > SMALL, F.col("key")))).alias("large"))
-    first = bucket_pairs(more.join(score.select("uid", "score"), "uid"))
-    both = F.flatten(F.transform("large", lambda x, i: F.transform(F.slice("large", i + 2, F.size("large")), lambda y: F.xxhash64(x, y))))
-    deeper = score.where(F.size("large") > 1).select("uid", "score", F.explode(both).alias("key"))
-    sizes = deeper.groupBy("key").agg(F.count("*").alias("n")).where("n > 1")
-    second = bucket_pairs(deeper.join(sizes, "key").select("key", "n", "uid", "score"))
-    return two.union(first).union(second).where("a <> b").distinct(), more.where(F.col("n") > SMALL), [met, more]
+    pairs = met.where("n = 2").select("a", "b").union(more.select("a", F.col("uid").alias("b")))
+    return pairs.where("a <> b").distinct(), more.select("uid", "key", "n")
 
 
 def agree(a: str, b: str) -> Column:
-    """Whether the sketches in columns a{k} and b{k} agree in LIKELY of their bytes."""
+    """Whether the sketches in columns a{k} and b{k} agree in LIKELY bytes."""
     same = lambda k, i: (F.shiftrightunsigned(F.col(f"{a}{k}").bitwiseXOR(F.col(f"{b}{k}")), 8 * i).bitwiseAND(F.lit(255)) == 0).cast("int")
     agreed = reduce(lambda x, y: x + y, [same(k, i) for k in range(SKETCH // 8) for i in range(8)])
-    return agreed >= LIKELY * SKETCH
+    return agreed >= LIKELY
 
 
 def sketches(keys: DataFrame, uid: str, prefix: str) -> DataFrame:
@@ -104,7 +115,7 @@ def sketches(keys: DataFrame, uid: str, prefix: str) -> DataFrame:
 
 
 def likely(pairs: DataFrame, keys: DataFrame) -> DataFrame:
-    """The pairs whose sketches agree in LIKELY of their bytes, in some family that both lines are of."""
+    """The pairs whose sketches agree in LIKELY bytes, in some family that both lines are of."""
     both = pairs.join(sketches(keys, "a", "a_s"), "a").join(sketches(keys, "b", "b_s"), ["b", "family"])
     return both.where(agree("a_s", "b_s")).select("a", "b").distinct()
 
@@ -129,15 +140,17 @@ def unjoined(members: DataFrame, near: DataFrame, keys: DataFrame, block: int |
 
 
 def shingles(line: Column) -> Column:
-    """Character shingles, repeats included; a line shorter than one is its own only shingle."""
-    return F.when(F.char_length(line) < SHINGLE, F.array(line)).otherwise(F.regexp_extract_all(line, F.lit(EVERY), F.lit(1)))
+    """Hashes of the shingles, repeats included; a line shorter than one is its own only shingle."""
+    u = units(line)
+    places = F.sequence(F.lit(0), (F.octet_length(u) / 2).cast("int") - SHINGLE)
+    each = F.element_at(F.transform(F.array(u), lambda v: F.transform(places, lambda i: shingle_at(v, i))), 1)  # v: the line is encoded once
+    return F.when(F.octet_length(u) < 2 * SHINGLE, F.array(F.xxhash64(u))).otherwise(each)
 
 
 def verified(pairs: DataFrame, lines: DataFrame) -> DataFrame:
     """The pairs whose whole character-shingle sets have Jaccard SIMILARITY or more."""
-    ends = pairs.select(F.col("a").alias("uid")).union(pairs.select(F.col("b").alias("uid"))).distinct()
-    ends = settle(ends, "line-ends")
-    wanted = likely_among(lines.select("uid", "line"), "uid", ends, "uid").dropDuplicates(["uid"]).join(ends, "uid", "left_semi")
+    ends = settle(pairs.select(F.col("a").alias("uid")).union(pairs.select(F.col("b").alias("uid"))).distinct(), "line-ends")
+    wanted = likely_among(lines.select("uid", "line"), "uid", ends, "uid").join(ends, "uid", "left_semi").groupBy("uid").agg(F.first("line").alias("line"))
     wanted = settle(wanted.withColumn("n", F.size(F.array_distinct(shingles(F.col("line"))))), "line-texts")
     with_a = pairs.join(wanted.select(F.col("uid").alias("a"), F.col("line").alias("x"), F.col("n").alias("nx")), "a")
     with_b = with_a.join(wanted.select(F.col("uid").alias("b"), F.col("line").alias("y"), F.col("n").alias("ny")), "b")
@@ -155,19 +168,19 @@ def removed_lines(docs: DataFrame) -> DataFrame:
     one document and share its decisions; a null id comes before others; very long lines are lines like any other; an
     empty table gives none; other columns are not read. Lines are told apart by a 64-bit hash.
     """
-    lines = lines_of(docs)
-    keys = settle(band_keys(lines), "line-keys")
-    met, crowded, tables = candidates(keys.select("uid", F.explode("keys").alias("key")))
+    lines = settle(lines_of(docs), "lines")
+    keys = band_keys(lines)
+    met, crowded = candidates(keys.select("uid", F.explode("keys").alias("key")))
     links = settle(verified(settle(likely(met, keys), "line-pairs"), lines), "line-links")
     near = components(links, "lines")
     # What large buckets hold beyond the first pairs: only lines that no link joins so far need be compared.
     more = settle(unjoined(crowded, near, keys), "line-pairs")
-    for t in (keys, *tables):
-        discard(docs.sparkSession, t)
     if not more.isEmpty():
         near = components(links.union(verified(more, lines)), "lines")
     places = lines.select("doc_id", "text_hash", "start", "uid").join(near.select(F.col("node").alias("uid"), "root"), "uid", "left")
     places = settle(places.select(F.coalesce("root", "uid").alias("class"), "doc_id", "text_hash", "start").distinct(), "line-places")
+    discard(docs.sparkSession, lines)
+    discard(docs.sparkSession, keys)
     found = repeats(places, ["class"])
     cut = ~(F.col("doc_id").eqNullSafe(F.col("first_doc")) & (F.col("text_hash") == F.col("first_hash")) & (F.col("start") == F.col("first_start")))
     one = F.struct(F.col("start").alias("line"), F.col("first_doc").alias("keeper_doc"), F.col("first_start").alias("keeper_line"))
