@@ -15,15 +15,18 @@ WORD = r"[^\x20\x09-\x0D]+"
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a local one only where the session names none."""
+    """The folder that driver and executors share; a local one only where the session names none and runs in one process."""
     folder = spark.conf.get("spark.checkpoint.dir", None)
     if not folder:
         jdir = spark.sparkContext._jsc.sc().getCheckpointDir()
         folder = jdir.get() if jdir.isDefined() else None
     if not folder:
+        folder = spark.conf.get("cellweave.shared.dir", None)
+    if not folder:
+        if not spark.sparkContext.master.startswith("local["):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         folder = "file://" + tempfile.mkdtemp(prefix="cellweave-")
-        spark.conf.set("cellweave.shared.dir", folder) if not spark.conf.get("cellweave.shared.dir", None) else None
-        folder = spark.conf.get("cellweave.shared.dir", folder)
+        spark.conf.set("cellweave.shared.dir", folder)
     return folder.rstrip("/")
 
 
@@ -73,6 +76,13 @@ def worker_cache() -> dict:
     return holder.__dict__.setdefault("items", {})
 
 
+def own_names(df: DataFrame, prefix: str = "_") -> str:
+    """A prefix that no column of df begins with, for columns beside them; Spark compares names without case."""
+    while any(c.lower().startswith(prefix.lower()) for c in df.columns):
+        prefix += "_"
+    return prefix
+
+
 def text_or_empty(name: str = "text") -> Column:
     return F.coalesce(F.col(name), F.lit(""))
 
@@ -108,16 +118,16 @@ def components(edges: DataFrame, name: str = "components") -> DataFrame:
 
 
 def repeats(found: DataFrame, keys: list[str]) -> DataFrame:
-    """Occurrences (keys, doc_id, text_hash, start, end) of what occurs more than once, with n and the first of them by (doc_id, text_hash, start).
+    """Occurrences (keys, doc_id, text_hash, start, ...) of what occurs more than once, with first_doc, first_hash and first_start: the first of them by (doc_id, text_hash, start), a null id before all others.
 
-    Counts come from partial sums, so a passage that a third of all texts hold is no hot key; only repeated keys join back.
+    Counts and first occurrences come from partial aggregates, and only repeated keys join back, each time by a join of two
+    plain shuffles, whose large parts Spark splits: so a passage that a third of all texts hold is no hot key.
     """
-    many = found.groupBy(*keys).agg(F.count("*").alias("n"), F.min("doc_id").alias("first_doc")).where("n > 1")
-    many = settle(many, "repeated-keys")
+    many = settle(found.groupBy(*keys).agg(F.count("*").alias("n")).where("n > 1").select(*keys), "repeated-keys")
     back = settle(likely_among(found, keys[0], many, keys[0]).join(many, keys), "repeats")
-    of_first = back.where(F.col("doc_id").eqNullSafe(F.col("first_doc"))).groupBy(*keys).agg(F.min("text_hash").alias("first_hash"))
-    start = back.join(of_first, keys).where(F.col("doc_id").eqNullSafe(F.col("first_doc")) & (F.col("text_hash") == F.col("first_hash"))).groupBy(*keys).agg(F.min("start").alias("first_start"))
-    return back.join(of_first, keys).join(start, keys)
+    first = back.groupBy(*keys).agg(F.min(F.struct("doc_id", "text_hash", "start")).alias("first"))
+    first = settle(first.select(*keys, F.col("first.doc_id").alias("first_doc"), F.col("first.text_hash").alias("first_hash"), F.col("first.start").alias("first_start")), "first-of-repeats")
+    return back.join(first, keys)
 
 
 BITMAP_WORDS = 1 << 17
@@ -129,13 +139,31 @@ def likely_among(rows: DataFrame, column: str, keys: DataFrame, key: str) -> Dat
     Each key sets one bit of a bitmap of fixed size, and the bitmap, BITMAP_WORDS rows at most whatever the input, is
     broadcast. With very many keys it lets more rows pass, and still loses none.
     """
-    place = lambda c: F.col(c).bitwiseAND(F.lit(BITMAP_WORDS * 64 - 1))
-    low = lambda c: place(c).bitwiseAND(F.lit(63)).cast("int")
-    word = lambda c: F.shiftright(place(c), 6).cast("int")
-    bit = F.call_function("shiftleft", F.lit(1).cast("long"), low(key))
-    words = keys.select(word(key).alias("_word"), bit.alias("_bit")).groupBy("_word").agg(F.bit_or("_bit").alias("_bits"))
-    met = rows.withColumn("_word", word(column)).join(F.broadcast(words), "_word")
-    return met.where(F.call_function("shiftrightunsigned", F.col("_bits"), low(column)).bitwiseAND(F.lit(1)) == 1).select(*rows.columns)
+    words = bitmap(keys, key).select(F.col("word").alias("_word"), F.col("bits").alias("_bits"))
+    met = rows.withColumn("_word", _word(column)).join(F.broadcast(words), "_word")
+    return met.where(F.call_function("shiftrightunsigned", F.col("_bits"), _low(column)).bitwiseAND(F.lit(1)) == 1).select(*rows.columns)
+
+
+def _low(column: str) -> Column:
+    return F.col(column).bitwiseAND(F.lit(63)).cast("int")
+
+
+def _word(column: str) -> Column:
+    return F.shiftright(F.col(column).bitwiseAND(F.lit(BITMAP_WORDS * 64 - 1)), 6).cast("int")
+
+
+def bitmap(keys: DataFrame, key: str) -> DataFrame:
+    """word, bits: the words, not 0, of the bitmap that has the bit of each key."""
+    bit = F.call_function("shiftleft", F.lit(1).cast("long"), _low(key))
+    return keys.select(_word(key).alias("word"), bit.alias("bit")).groupBy("word").agg(F.bit_or("bit").alias("bits"))
+
+
+def bitmap_bits(keys: DataFrame, key: str) -> np.ndarray:
+    """The same bitmap in numpy, for the workers: BITMAP_WORDS words, 1 MB, come to the driver whatever the input."""
+    out = np.zeros(BITMAP_WORDS, np.int64)
+    rows = bitmap(keys, key).toArrow()
+    out[rows.column("word").to_numpy()] = rows.column("bits").to_numpy()
+    return out
 
 
 # ---- numpy, on the workers ----
@@ -143,6 +171,12 @@ def likely_among(rows: DataFrame, column: str, keys: DataFrame, key: str) -> Dat
 U = np.uint64
 
 
+def may_hold(bits: np.ndarray, keys: np.ndarray) -> np.ndarray:
+    """Whether the bitmap has the bit of each 64-bit key."""
+    place = keys.view(np.int64) & (BITMAP_WORDS * 64 - 1)
+    return (bits[place >> 6] >> (place & 63)) & 1 == 1
+
+
 def mix64(x: np.ndarray) -> np.ndarray:
     """Finaliser of a 64-bit mixer: every input bit moves every output bit."""
     with np.errstate(over="ignore"):

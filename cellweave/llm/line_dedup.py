@@ -9,12 +9,12 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from cellweave.llm.common import components, discard, likely_among, repeats, settle, text_or_empty
+from cellweave.llm.common import components, discard, likely_among, own_names, repeats, settle, text_or_empty
 
 SHINGLE = 10  # UTF-16 code units
 SIMILARITY = 0.8
 ROWS, BANDS = 3, 10  # a pair at 0.8 meets in some band with probability 0.999
-LONG, BRIEF = 256, 64  # shingles, repeats included: lines of fewer than LONG are signed by all, those of BRIEF or more by the quarter of them that hash to 0 modulo 4
+LONG, BRIEF = 256, 128  # shingles, repeats included: lines of fewer than LONG are signed by all, those of BRIEF or more by the quarter of them that hash to 0 modulo 4
 STEP = 8  # shingles that one generated row holds
 SKETCH = 24  # minimum hashes of which a line keeps a byte, eight to a BIGINT
 LIKELY = 9  # equal bytes without which a pair is not compared exactly: at similarity 0.8 that happens once in 10^6 pairs
@@ -59,8 +59,9 @@ def signatures(lines: DataFrame, whole: bool = False) -> DataFrame:
     held = lines.select("uid", units(F.col("line")).alias("u")).where(F.octet_length("u") >= 2 * SHINGLE).withColumn("n", (F.octet_length("u") / 2).cast("int") - (SHINGLE - 1))
     rows = held.select("uid", "u", "n", F.explode(F.sequence(F.lit(0), F.col("n") - 1, F.lit(STEP))).alias("i"))
     some = F.array(*[F.when(F.col("i") + k < F.col("n"), shingle_at(F.col("u"), F.col("i") + k)) for k in range(STEP)])
-    each = rows.select("uid", "n", F.explode(some).alias("h")).where("h is not null")
-    short, quarter = F.col("n") < LONG, (F.col("n") >= BRIEF) & (F.shiftrightunsigned("h", 40).bitwiseAND(F.lit(3)) == 0)
+    each = rows.select("uid", "n", "i", F.posexplode(some).alias("k", "h")).where("h is not null")
+    # The first shingle belongs to the quarter too, so that no line has an empty one.
+    short, quarter = F.col("n") < LONG, (F.col("n") >= BRIEF) & ((F.shiftrightunsigned("h", 40).bitwiseAND(F.lit(3)) == 0) | (F.col("i") + F.col("k") == 0))
     which = F.array(F.lit(0)) if whole else F.when(short & quarter, F.array(F.lit(0), F.lit(1))).when(short, F.array(F.lit(0))).when(quarter, F.array(F.lit(1)))
     each = each.select("uid", "n", "h", F.explode(which).alias("family"))
     rng = random.Random(4)
@@ -69,24 +70,28 @@ def signatures(lines: DataFrame, whole: bool = False) -> DataFrame:
         return each.groupBy("uid", "family").agg(F.max("n").alias("shingles"), *least)
 
 
-def band_keys(lines: DataFrame) -> DataFrame:
-    """uid, family, keys (of bands) and sketch (packed bytes of minimum hashes), by distinct line of one shingle or more. Written to the shared folder.
-
-    Lines alike share a family: both are short, or neither is brief, or one of them repeats most of its shingles, as the
-    mean of its minimum hashes tells; such lines are signed by all shingles as well.
-    """
-    signed = settle(signatures(lines), "line-signatures")
+def keyed_by_bands(signed: DataFrame) -> DataFrame:
+    """uid, family, scant (whether a long line repeats a third of its shingles or more, as far as the mean of its minimum hashes tells), keys (of bands) and sketch (packed bytes of minimum hashes)."""
     low = reduce(lambda a, b: a + b, [F.col(f"m{i}") for i in range(ROWS * BANDS)]) / F.lit(ROWS * BANDS * 2.0**32)
-    scant = (F.col("family") == 1) & (F.col("shingles") >= LONG) & (low * F.col("shingles") > 8)  # half the quarter, or less
-    none = lines.where(F.char_length("line") >= LONG).select("uid").distinct().join(signed.select("uid"), "uid", "left_anti")
-    repeated = settle(signed.where(scant).select("uid").union(none), "line-repetitive")
-    if not repeated.isEmpty():
-        texts = likely_among(lines.select("uid", "line"), "uid", repeated, "uid").join(repeated, "uid", "left_semi")
-        signed = signed.union(signatures(texts, whole=True))
+    scant = (F.col("family") == 1) & (F.col("shingles") >= LONG) & (low * F.col("shingles") > 6)
     byte = lambda i, k: F.shiftleft(F.col(f"m{i}").bitwiseAND(F.lit(255)), 8 * k)
     sketch = [reduce(lambda a, b: a.bitwiseOR(b), [byte(i + k, k) for k in range(8)]).alias(f"s{i // 8}") for i in range(0, SKETCH, 8)]
     keys = F.array(*[F.xxhash64(F.lit(b), "family", *[f"m{b * ROWS + r}" for r in range(ROWS)]) for b in range(BANDS)])
-    return settle(signed.select("uid", "family", keys.alias("keys"), *sketch), "line-keys")
+    return signed.select("uid", "family", scant.alias("scant"), keys.alias("keys"), *sketch)
+
+
+def band_keys(lines: DataFrame) -> DataFrame:
+    """uid, family, keys and sketch, by distinct line of one shingle or more. Written to the shared folder.
+
+    Lines alike share a family: both are short, or neither is brief, or one of them repeats many of its shingles; such
+    lines are signed by all shingles as well.
+    """
+    keys = settle(keyed_by_bands(signatures(lines)), "line-keys")
+    scant = keys.where("scant").select("uid")
+    if not scant.isEmpty():
+        texts = likely_among(lines.select("uid", "line"), "uid", scant, "uid").join(scant, "uid", "left_semi")
+        keys = keys.union(settle(keyed_by_bands(signatures(texts, whole=True)), "line-keys"))
+    return keys.drop("scant")
 
 
 def candidates(keyed: DataFrame) -> tuple[DataFrame, DataFrame]:
@@ -187,27 +192,29 @@ def removed_lines(docs: DataFrame) -> DataFrame:
     return found.where(cut).groupBy("doc_id", "text_hash").agg(F.array_sort(F.collect_list(one)).alias("removed"))
 
 
-def with_removed(docs: DataFrame) -> DataFrame:
-    """docs with the column removed, an empty array where all lines stay."""
-    gone = settle(removed_lines(docs).withColumnRenamed("doc_id", "_d").withColumnRenamed("text_hash", "_h"), "line-removed")
-    keyed = docs.withColumn("_th", F.xxhash64(text_or_empty()))
-    joined = keyed.join(gone, F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("_th") == F.col("_h")), "left")
-    none = F.array().cast(gone.schema["removed"].dataType)
-    return joined.withColumn("_removed", F.coalesce("removed", none)).select(*[docs[c] for c in docs.columns], "_removed")
+def with_removed(docs: DataFrame, out: str = "removed") -> DataFrame:
+    """docs with the column `out`, which they must not have: an empty array where all lines stay."""
+    o = own_names(docs)
+    gone = settle(removed_lines(docs), "line-removed").select(F.col("doc_id").alias(f"{o}d"), F.col("text_hash").alias(f"{o}h"), F.col("removed").alias(f"{o}r"))
+    joined = docs.withColumn(f"{o}t", F.xxhash64(text_or_empty())).join(gone, F.col("doc_id").eqNullSafe(F.col(f"{o}d")) & (F.col(f"{o}t") == F.col(f"{o}h")), "left")
+    none = F.array().cast(gone.schema[f"{o}r"].dataType)
+    return joined.select(*docs.columns, F.coalesce(f"{o}r", none).alias(out))
 
 
 def dedup_lines(docs: DataFrame) -> DataFrame:
     """docs with repeated lines cut out of text; a document that had lines and has lost them all is left out. Columns as in docs."""
-    marked = with_removed(docs)
-    kept = F.filter(F.split("text", "\n"), lambda x, i: ~F.array_contains(F.transform("_removed", lambda r: r["line"]), i))
-    text = F.when(F.size("_removed") == 0, F.col("text")).otherwise(F.array_join(kept, "\n"))
-    out = marked.select(*[text.alias("text") if c == "text" else F.col(c) for c in docs.columns], (F.size("_removed") > 0).alias("_cut"))
-    return out.where(~F.col("_cut") | F.col("text").rlike(r"\S")).drop("_cut")
+    o = own_names(docs)
+    marked = with_removed(docs, f"{o}removed")
+    removed = F.col(f"{o}removed")
+    kept = F.filter(F.split("text", "\n"), lambda x, i: ~F.array_contains(F.transform(removed, lambda r: r["line"]), i))
+    text = F.when(F.size(removed) == 0, F.col("text")).otherwise(F.array_join(kept, "\n"))
+    out = marked.select(*[text.alias("text") if c == "text" else F.col(c) for c in docs.columns], (F.size(removed) > 0).alias(f"{o}cut"))
+    return out.where(~F.col(f"{o}cut") | F.col("text").rlike(r"\S")).drop(f"{o}cut")
 
 
 def op4_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     """doc_id, n_lines, n_removed, removed (line:keeper_doc:keeper_line, comma-joined; lines from 0)."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
     marked = with_removed(docs)
-    shown = F.array_join(F.transform("_removed", lambda r: F.concat_ws(":", r["line"].cast("string"), r["keeper_doc"].cast("string"), r["keeper_line"].cast("string"))), ",")
-    return marked.select("doc_id", F.size(F.split(text_or_empty(), "\n")).cast("long").alias("n_lines"), F.size("_removed").cast("long").alias("n_removed"), shown.alias("removed"))
+    shown = F.array_join(F.transform("removed", lambda r: F.concat_ws(":", r["line"].cast("string"), r["keeper_doc"].cast("string"), r["keeper_line"].cast("string"))), ",")
+    return marked.select("doc_id", F.size(F.split(text_or_empty(), "\n")).cast("long").alias("n_lines"), F.size("removed").cast("long").alias("n_removed"), shown.alias("removed"))
