@@ -56,6 +56,22 @@ def signature(hashes: np.ndarray, mask: np.ndarray) -> np.ndarray:
     return low
 
 
+def minima(hashes: np.ndarray, bounds: np.ndarray, mask: np.ndarray, room: int = 4096) -> np.ndarray:
+    """Minimum hashes of many sets, none of them empty: a row for each; bounds: where each begins in hashes, and the end."""
+    out = np.empty((len(bounds) - 1, len(mask)), np.uint32)
+    factor, addend = mask[:, :1], mask[:, 1:]
+    i = 0
+    while i < len(out):
+        j = max(i + 1, int(np.searchsorted(bounds, bounds[i] + room, side="right")) - 1)
+        if j == i + 1:
+            out[i] = signature(hashes[bounds[i] : bounds[j]], mask)
+        else:
+            h = (hashes[bounds[i] : bounds[j]] >> U(32)).astype(np.uint32)
+            out[i:j] = np.minimum.reduceat(h[None] * factor + addend, bounds[i:j] - bounds[i], axis=1).T
+        i = j
+    return out
+
+
 def shingled(batch, width: int, column: str = "text"):
     """Shingle hashes of a batch's texts, repeats included, and their bounds."""
     buffer, offsets = arrow_text(batch.column(column))
@@ -64,18 +80,25 @@ def shingled(batch, width: int, column: str = "text"):
     return hashes, bounds
 
 
-def signatures(units: DataFrame, bands: Bands) -> DataFrame:
-    """uid, keys (one 64-bit key a band) and sketch (a byte for each minimum hash) of units (uid, text) that have words.
+def signed_columns(low: np.ndarray, bands: Bands):
+    """Arrow columns keys (one 64-bit key a band) and sketch (a byte for each minimum hash) from rows of minimum hashes."""
+    import pyarrow as pa
+
+    key = np.broadcast_to(mix64(np.arange(bands.count).astype(np.uint64) + U(77)), (len(low), bands.count)).copy()
+    with np.errstate(over="ignore"):
+        for r in range(bands.rows):
+            key = mix64(key * U(0xD6E8FEB86659FD93) + low[:, r :: bands.rows].astype(np.uint64))
+    keys = pa.ListArray.from_arrays(pa.array(np.arange(len(low) + 1, dtype=np.int32) * bands.count), pa.array(key.ravel().view(np.int64)))
+    return keys, pa.array([x.tobytes() for x in (low & 0xFF).astype(np.uint8)], pa.binary())
 
-    A text that repeats within a task is signed once there; across tasks its rows are made one.
-    """
-    n_rows, n_bands, width = bands.rows, bands.count, bands.width
+
+def signatures(units: DataFrame, bands: Bands) -> DataFrame:
+    """uid, keys and sketch of units (uid, text) that have words. A text that repeats within a task is signed once there, so rows of one uid may repeat across tasks."""
 
     def run(batches):
         import pyarrow as pa
 
-        mask = masks(n_rows * n_bands)
-        lane = mix64(np.arange(n_bands).astype(np.uint64) + U(77))
+        mask = masks(bands.hashes)
         seen: set[int] = set()
         for batch in batches:
             fresh = []
@@ -84,20 +107,13 @@ def signatures(units: DataFrame, bands: Bands) -> DataFrame:
                     seen.add(u)
                     fresh.append(i)
             for part in slices(batch.take(pa.array(fresh, pa.int64()))):
-                hashes, bounds = shingled(part, width)
+                hashes, bounds = shingled(part, bands.width)
                 keep = np.flatnonzero(np.diff(bounds) > 0)
-                if not len(keep):
-                    continue
-                low = np.stack([signature(hashes[bounds[i] : bounds[i + 1]], mask) for i in keep])
-                with np.errstate(over="ignore"):
-                    key = np.broadcast_to(lane, (len(keep), n_bands)).copy()
-                    for r in range(n_rows):
-                        key = mix64(key * U(0xD6E8FEB86659FD93) + low[:, r::n_rows].astype(np.uint64))
-                keys = pa.ListArray.from_arrays(pa.array(np.arange(len(keep) + 1, dtype=np.int32) * n_bands), pa.array(key.ravel().view(np.int64)))
-                sketch = pa.array([x.tobytes() for x in (low & 0xFF).astype(np.uint8)], pa.binary())
-                yield pa.RecordBatch.from_arrays([part.column("uid").take(pa.array(keep)), keys, sketch], ["uid", "keys", "sketch"])
+                if len(keep):
+                    low = minima(hashes, np.append(bounds[keep], bounds[-1]), mask)
+                    yield pa.RecordBatch.from_arrays([part.column("uid").take(pa.array(keep)), *signed_columns(low, bands)], ["uid", "keys", "sketch"])
 
-    return units.select("uid", "text").mapInArrow(run, "uid long, keys array<long>, sketch binary").dropDuplicates(["uid"])
+    return units.select("uid", "text").mapInArrow(run, "uid long, keys array<long>, sketch binary")
 
 
 def shingle_sets(units: DataFrame, width: int) -> DataFrame:
@@ -177,7 +193,6 @@ def likely_pairs(sketches: np.ndarray, left: np.ndarray, right: np.ndarray, leas
     """Positions (i, j), i from left and j from right, whose estimated Jaccard is `least` or more; each unordered pair once if both are the same."""
     need = (least * (1 - 1 / 256) + 1 / 256) * sketches.shape[1]
     same = left is right
-    # Equal bytes are counted through one-hot codes of a few bits a byte: a cheap bound first, then the bytes themselves.
     for i, row in enumerate(left.tolist()):
         others = right[i + 1 :] if same else right
         if not len(others):
@@ -283,28 +298,37 @@ def exact_links(grouped: DataFrame, bands: Bands) -> DataFrame:
     return dealt(grouped, "root", "n").select(*keep).mapInArrow(run, "uid long, links long, other long")
 
 
-def near_duplicates(texts: DataFrame, bands: Bands, name: str = "near") -> DataFrame:
-    """uid, root, links: the near-duplicate classes of texts (uid, text); texts with no link are left out. Rows of one uid have one text.
+def near_duplicates(signed: DataFrame, sets, bands: Bands, name: str = "near") -> DataFrame:
+    """uid, root, links: the near-duplicate classes of what is signed (uid, keys, sketch); whatever has no link is left out. Rows of one uid may repeat.
 
+    sets: gives uid and shingles (sorted hashes of the whole set) of, at least, the rows uid that it gets.
     Bands of minimum hashes propose; a bucket of two is a pair, a larger one is compared in blocks by its members'
     one-byte sketches, and only edges that connect leave a job, so rows stay in proportion to the members. The loose
     groups that result are compared exactly, block by block, on whole shingle sets: each link between two texts of
     similarity bands.similarity or more is counted, and their components are the classes, named by their smallest uid.
     """
-    signed = settle(signatures(texts, bands), f"{name}-signatures")
     keyed = signed.select("uid", F.explode("keys").alias("key"))
-    met = settle(keyed.groupBy("key").agg(F.count("*").alias("n"), F.min("uid").alias("a"), F.max("uid").alias("b")).where("n > 1"), f"{name}-buckets")
+    met = settle(keyed.groupBy("key").agg(F.count("*").alias("n"), F.min("uid").alias("a"), F.max("uid").alias("b")).where("a <> b"), f"{name}-buckets")
     two = met.where("n = 2").select("a", "b").distinct()
     large = met.where("n > 2").select("key", "n")
-    members = likely_among(keyed, "key", large, "key").join(large, "key")
-    more = members.join(signed.select("uid", "sketch"), "uid")
+    members = settle(likely_among(keyed, "key", large, "key").distinct().join(large, "key"), f"{name}-members")
+    sketched = lambda uids: likely_among(signed.select("uid", "sketch"), "uid", uids, "uid").dropDuplicates(["uid"])
+    more = members.join(sketched(members), "uid")
     loose = components(two.union(bucket_edges(more, bands)), f"{name}-loose")
     sizes = loose.groupBy("root").agg(F.count("*").alias("n"))
     grouped = settle(loose.join(sizes, "root").select(F.col("node").alias("uid"), "root", "n"), f"{name}-groups")
-    wanted = likely_among(texts.select("uid", "text"), "uid", grouped, "uid").dropDuplicates(["uid"])
-    sets = shingle_sets(wanted.join(grouped.select("uid"), "uid", "left_semi"), bands.width)
-    full = grouped.join(signed.select("uid", "sketch"), "uid").join(sets, "uid")
+    full = grouped.join(sketched(grouped), "uid").join(sets(grouped.select("uid")), "uid")
     links = settle(exact_links(full, bands), f"{name}-links")
     classes = components(links.where("other is not null").select(F.col("uid").alias("a"), F.col("other").alias("b")), name)
     counts = links.groupBy("uid").agg(F.sum("links").alias("links"))
     return classes.join(counts, F.col("node") == F.col("uid")).select("uid", "root", "links")
+
+
+def near_texts(texts: DataFrame, bands: Bands, name: str = "near") -> DataFrame:
+    """near_duplicates of whole texts (uid, text); rows of one uid have one text."""
+
+    def sets(wanted: DataFrame) -> DataFrame:
+        some = likely_among(texts.select("uid", "text"), "uid", wanted, "uid").dropDuplicates(["uid"])
+        return shingle_sets(some.join(wanted, "uid", "left_semi"), bands.width)
+
+    return near_duplicates(settle(signatures(texts, bands), f"{name}-signatures"), sets, bands, name)

@@ -5,8 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from cellweave.llm.common import settle, text_or_empty
-from cellweave.llm.minhash import Bands, near_duplicates
+from cellweave.llm.common import own_names, settle, text_or_empty
+from cellweave.llm.minhash import Bands, near_texts
 
 BANDS = Bands.tuned(similarity=0.8, recall=0.9995, rows=8)
 
@@ -33,20 +33,22 @@ def distinct_texts(docs: DataFrame, bands: Bands) -> DataFrame:
     rows = docs.select("doc_id", F.xxhash64(text_or_empty()).alias("uid"), text_or_empty().alias("text"))
     copies = rows.groupBy("uid").agg(F.min("doc_id").alias("copy_id"), F.count("*").alias("n_copies"))
     copies = settle(copies, "copies")
-    near = near_duplicates(rows.select("uid", "text"), bands)
+    near = near_texts(rows.select("uid", "text"), bands)
     classed = copies.join(near, "uid", "left").withColumn("root", F.coalesce("root", "uid"))
     return settle(classed.select("uid", "root", "copy_id", "n_copies", F.coalesce("links", F.lit(0)).alias("n_links")), "classed")
 
 
 def keep_one_of_each(docs: DataFrame, bands: Bands = BANDS) -> DataFrame:
     """docs without all but one row of each class: the one of the smallest id stays (nulls last; of texts with one id, that of the smallest hash; of rows with one id and text, any)."""
-    least = F.min(F.struct(F.col("copy_id").isNull().alias("none"), "copy_id", "uid")).alias("least")
-    first = distinct_texts(docs, bands).groupBy("root").agg(least).select(F.col("least.copy_id").alias("_id"), F.col("least.uid").alias("_uid"))
-    first = first.withColumn("_id", F.col("_id").cast("long")).withColumn("_key", F.xxhash64("_uid", "_id"))  # of id and text, so that many copies of a text are no hot key
+    o = own_names(docs)
+    one = F.struct(F.col("copy_id").isNull().alias("none"), F.col("copy_id").cast("long").alias("id"), "uid")
+    first = distinct_texts(docs, bands).groupBy("root").agg(F.min(one).alias("least"))
+    mark = lambda uid, i: F.xxhash64(uid, i)  # noqa: E731  of id and text, so that many copies of a text are no hot key
+    first = first.select(mark(F.col("least.uid"), F.col("least.id")).alias(f"{o}key"), F.col("least.id").alias(f"{o}id"), F.col("least.uid").alias(f"{o}uid"))
     uid = F.xxhash64(text_or_empty())
-    kept = docs.withColumn("_key", F.xxhash64(uid, F.col("doc_id").cast("long"))).join(first, "_key")
-    kept = kept.where((uid == F.col("_uid")) & F.col("doc_id").eqNullSafe(F.col("_id")))
-    return kept.dropDuplicates(["_key", "_uid"]).select(*docs.columns)
+    kept = docs.withColumn(f"{o}key", mark(uid, F.col("doc_id").cast("long"))).join(first, f"{o}key")
+    kept = kept.where((uid == F.col(f"{o}uid")) & F.col("doc_id").eqNullSafe(F.col(f"{o}id")))
+    return kept.dropDuplicates([f"{o}key", f"{o}uid"]).select(*docs.columns)
 
 
 def op10_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
