@@ -6,15 +6,16 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from cellweave.llm.common import arrow_text, components, likely_among, mix64, repeats, settle, slices, text_or_empty, word_table
-from cellweave.llm.minhash import Bands, near_duplicates
+from cellweave.llm.common import arrow_text, bitmap_bits, components, likely_among, may_hold, mix64, own_names, repeats, settle, slices, text_or_empty, word_table
+from cellweave.llm.minhash import Bands, masks, minima, near_duplicates, signed_columns
 
 SIGNED = 5  # words from which a paragraph is compared by its shingles; shorter ones repeat if equal
 PASSAGE = 20  # words of an anchored passage
 REACH = 32  # places that one anchor at least stands among: any PASSAGE + REACH - 1 equal words share a passage
 BANDS = Bands.tuned(similarity=0.8, recall=0.999, rows=4)
 U = np.uint64
-PLACES = "kind int, key long, proof long, doc_id long, text_hash long, start long, end long"
+OCCURRENCE = ("key", "proof", "doc_id", "text_hash", "start", "end")
+PLACES = "kind int, key long, proof long, doc_id long, text_hash long, start long, end long, keys array<long>, sketch binary"
 
 
 def sliding(x: np.ndarray, width: int, best) -> np.ndarray:
@@ -85,8 +86,32 @@ def paragraph_keys(hashes: np.ndarray, first: np.ndarray, count: np.ndarray):
     return key, proof
 
 
-def places(docs: DataFrame, shortest: int = 1) -> DataFrame:
-    """Occurrences: of anchored passages (kind 1) and of paragraphs (kind 2), with code-point spans in the whole text.
+def grams(hashes: np.ndarray, first: np.ndarray, count: np.ndarray):
+    """Shingle hashes, runs of SIGNED words, of paragraphs of that many words or more, and where each paragraph's begin, with the end."""
+    size = count - SIGNED + 1
+    bounds = np.append(0, np.cumsum(size))
+    begin = np.arange(int(bounds[-1])) - np.repeat(bounds[:-1], size) + np.repeat(first, size)
+    return fold(hashes, begin, SIGNED, 0x9E3779B97F4A7C15), bounds
+
+
+class Words:
+    """The words of a batch's texts."""
+
+    def __init__(self, part):
+        buffer, offsets = arrow_text(part.column("text"))
+        self.data = buffer[int(offsets[0]) : int(offsets[-1])]
+        self.starts, self.ends, self.hashes, self.texts = word_table(buffer, offsets)
+        self.bounds = (offsets - offsets[0]).astype(np.int64)
+
+    def points(self, at: np.ndarray, owner: np.ndarray) -> np.ndarray:
+        """Code points before byte `at` in the text `owner`."""
+        before = np.append(0, np.cumsum((self.data & 0xC0) != 0x80))
+        return before[at] - before[self.bounds[owner]]
+
+
+def places(docs: DataFrame, bands: Bands, shortest: int = 1) -> DataFrame:
+    """Occurrences: of anchored passages (kind 1) and of paragraphs (kind 2), with code-point spans in the whole text; and, once by
+    paragraph of SIGNED or more words in a task, its band keys and sketch (kind 3, key and these alone).
 
     key and proof are independent 64-bit hashes of the words; equal in both, passages count as equal.
     """
@@ -94,57 +119,70 @@ def places(docs: DataFrame, shortest: int = 1) -> DataFrame:
     def run(batches):
         import pyarrow as pa
 
+        mask = masks(bands.hashes)
+        seen: set[int] = set()
         for batch in batches:
-            for part in slices(batch, 1 << 19):
-                buffer, offsets = arrow_text(part.column("text"))
-                base = int(offsets[0])
-                data = buffer[base : int(offsets[-1])]
-                starts, ends, hashes, texts = word_table(buffer, offsets)
-                points = np.append(0, np.cumsum((data & 0xC0) != 0x80))
-                origin = points[offsets[:-1] - base]
-                begin = anchors(hashes, texts)
-                rows = [(1, fold(hashes, begin, PASSAGE, 0x9E3779B97F4A7C15), fold(hashes, begin, PASSAGE, 0xC2B2AE3D27D4EB4F), texts[begin], starts[begin], ends[begin + PASSAGE - 1] if len(begin) else begin)]
-                first, count = paragraphs(data, starts, texts, shortest)
+            for part in slices(batch, 1 << 18):
+                w = Words(part)
+                begin = anchors(w.hashes, w.texts)
+                rows = [(1, fold(w.hashes, begin, PASSAGE, 0x9E3779B97F4A7C15), fold(w.hashes, begin, PASSAGE, 0xC2B2AE3D27D4EB4F), begin, begin + PASSAGE - 1)]
+                first, count = paragraphs(w.data, w.starts, w.texts, shortest)
+                fresh = []
                 if len(first):
-                    key, proof = paragraph_keys(hashes, first, count)
-                    rows.append((2, key, proof, texts[first], starts[first], ends[first + count - 1]))
-                for kind, key, proof, owner, a, b in rows:
-                    take = pa.array(owner)
+                    key, proof = paragraph_keys(w.hashes, first, count)
+                    rows.append((2, key, proof, first, first + count - 1))
+                    for i, k in enumerate(np.where(count >= SIGNED, key, U(0)).view(np.int64).tolist()):
+                        if k and k not in seen:
+                            seen.add(k)
+                            fresh.append(i)
+                for kind, key_, proof_, a, b in rows:
+                    owner = w.texts[a]
+                    take, none = pa.array(owner), pa.nulls(len(a))
+                    spans = [pa.array(w.points(w.starts[a], owner)), pa.array(w.points(w.ends[b], owner))]
                     yield pa.RecordBatch.from_arrays(
-                        [pa.array(np.full(len(key), kind, np.int32)), pa.array(key.view(np.int64)), pa.array(proof.view(np.int64)), part.column("doc_id").take(take), part.column("text_hash").take(take), pa.array(points[a] - origin[owner]), pa.array(points[b] - origin[owner])],
-                        ["kind", "key", "proof", "doc_id", "text_hash", "start", "end"],
+                        [pa.array(np.full(len(a), kind, np.int32)), pa.array(key_.view(np.int64)), pa.array(proof_.view(np.int64)), part.column("doc_id").take(take), part.column("text_hash").take(take), *spans, none.cast(pa.list_(pa.int64())), none.cast(pa.binary())],
+                        schema=named,
                     )
+                if fresh:
+                    low = minima(*grams(w.hashes, first[fresh], count[fresh]), mask)
+                    none = pa.nulls(len(fresh), pa.int64())
+                    yield pa.RecordBatch.from_arrays([pa.array(np.full(len(fresh), 3, np.int32)), pa.array(key[fresh].view(np.int64)), *[none] * 5, *signed_columns(low, bands)], schema=named)
+
+    import pyarrow as pa
 
+    named = pa.schema([("kind", pa.int32()), *[(c, pa.int64()) for c in ("key", "proof", "doc_id", "text_hash", "start", "end")], ("keys", pa.list_(pa.int64())), ("sketch", pa.binary())])
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64(text_or_empty()).alias("text_hash"), text_or_empty().alias("text"))
     return rows.mapInArrow(run, PLACES)
 
 
-def signed_paragraphs(docs: DataFrame, shortest: int = 1) -> DataFrame:
-    """uid and text of the paragraphs of SIGNED or more words; uid is the key that `places` gives them. A paragraph that repeats within a task comes once."""
+def paragraph_sets(docs: DataFrame, wanted: DataFrame, shortest: int = 1) -> DataFrame:
+    """uid and shingles (sorted hashes) of the wanted paragraphs; uid is the key that `places` gives them. The workers get a bitmap of what is wanted, of fixed size."""
+    bits = bitmap_bits(wanted, "uid")
 
     def run(batches):
         import pyarrow as pa
 
         seen: set[int] = set()
         for batch in batches:
-            for part in slices(batch, 1 << 19):
-                buffer, offsets = arrow_text(part.column("text"))
-                data = buffer[int(offsets[0]) : int(offsets[-1])]
-                starts, ends, hashes, texts = word_table(buffer, offsets)
-                first, count = paragraphs(data, starts, texts, max(shortest, SIGNED))
+            for part in slices(batch, 1 << 18):
+                w = Words(part)
+                first, count = paragraphs(w.data, w.starts, w.texts, max(shortest, SIGNED))
                 if not len(first):
                     continue
-                keys = paragraph_keys(hashes, first, count)[0].view(np.int64)
-                held, lines = [], []
-                raw = data.tobytes()
-                for k, a, c in zip(keys.tolist(), first.tolist(), count.tolist()):
-                    if k not in seen:
+                key = paragraph_keys(w.hashes, first, count)[0]
+                fresh = []
+                for i in np.flatnonzero(may_hold(bits, key)).tolist():
+                    if (k := int(key[i])) not in seen:
                         seen.add(k)
-                        held.append(k)
-                        lines.append(raw[starts[a] : ends[a + c - 1]].decode("utf-8", "replace"))
-                yield pa.RecordBatch.from_arrays([pa.array(held, pa.int64()), pa.array(lines, pa.string())], ["uid", "text"])
+                        fresh.append(i)
+                if fresh:
+                    hashes, bounds = grams(w.hashes, first[fresh], count[fresh])
+                    sets = [np.unique(hashes[a:b]) for a, b in zip(bounds[:-1], bounds[1:])]
+                    ends = np.append(0, np.cumsum([len(x) for x in sets])).astype(np.int32)
+                    yield pa.RecordBatch.from_arrays([pa.array(key[fresh].view(np.int64)), pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(sets).view(np.int64)))], ["uid", "shingles"])
 
-    return docs.select(text_or_empty().alias("text")).mapInArrow(run, "uid long, text string")
+    found = docs.select(text_or_empty().alias("text")).mapInArrow(run, "uid long, shingles array<long>")
+    return found.join(wanted, "uid", "left_semi").dropDuplicates(["uid"])
 
 
 RUNS = "text_hash long, first_hash long, itself boolean, start long, end long"
@@ -212,10 +250,11 @@ def repeated_spans(docs: DataFrame, bands: Bands = BANDS, shortest: int = 1) ->
     tuned for high recall, exact Jaccard and components, shorter ones if their words are equal. The first occurrence, by
     doc_id, stays. Any PASSAGE + REACH - 1 = 51 words that occur twice share a passage, wherever they stand in their lines.
     """
-    found = settle(places(docs, shortest), "places")
-    exact = repeats(found.where("kind = 1").drop("kind"), ["key", "proof"])
-    near = near_duplicates(signed_paragraphs(docs, shortest), bands, "paragraphs")
-    lines = found.where("kind = 2").drop("kind").join(near.select(F.col("uid").alias("key"), "root"), "key", "left").withColumn("class", F.coalesce("root", "key"))
+    found = settle(places(docs, bands, shortest), "places")
+    exact = repeats(found.where("kind = 1").select(*OCCURRENCE), ["key", "proof"])
+    signed = found.where("kind = 3").select(F.col("key").alias("uid"), "keys", "sketch")
+    near = near_duplicates(signed, lambda wanted: paragraph_sets(docs, wanted, shortest), bands, "paragraphs")
+    lines = found.where("kind = 2").select(*OCCURRENCE).join(near.select(F.col("uid").alias("key"), "root"), "key", "left").withColumn("class", F.coalesce("root", "key"))
     fuzzy = repeats(lines.select("class", "doc_id", "text_hash", "start", "end"), ["class"])
     cut = ~(F.col("doc_id").eqNullSafe(F.col("first_doc")) & (F.col("text_hash") == F.col("first_hash")) & (F.col("start") == F.col("first_start")))
     matched = exact.where(cut)
@@ -259,12 +298,13 @@ def dedup_passages(docs: DataFrame, bands: Bands = BANDS, shortest: int = 1) ->
 
 def cut_spans(docs: DataFrame, decided: DataFrame) -> DataFrame:
     """docs with the spans of dedup_passages cut out of text; columns as in docs."""
-    spans = decided.where("n_cut > 0").select(F.col("doc_id").alias("_d"), F.col("text_hash").alias("_h"), "spans").dropDuplicates(["_d", "_h"])
-    joined = docs.withColumn("_th", F.xxhash64(text_or_empty())).join(spans, F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("_th") == F.col("_h")), "left")
-    ends = F.concat(F.array(F.lit(0).cast("long")), F.transform("spans", lambda s: s["end"]))
-    begins = F.concat(F.transform("spans", lambda s: s["start"]), F.array(F.char_length("text").cast("long")))
+    o = own_names(docs)
+    spans = decided.where("n_cut > 0").select(F.col("doc_id").alias(f"{o}d"), F.col("text_hash").alias(f"{o}h"), F.col("spans").alias(f"{o}s")).dropDuplicates([f"{o}d", f"{o}h"])
+    joined = docs.withColumn(f"{o}t", F.xxhash64(text_or_empty())).join(spans, F.col("doc_id").eqNullSafe(F.col(f"{o}d")) & (F.col(f"{o}t") == F.col(f"{o}h")), "left")
+    ends = F.concat(F.array(F.lit(0).cast("long")), F.transform(f"{o}s", lambda s: s["end"]))
+    begins = F.concat(F.transform(f"{o}s", lambda s: s["start"]), F.array(F.char_length("text").cast("long")))
     kept = F.zip_with(ends, begins, lambda a, b: F.substring(F.col("text"), (a + 1).cast("int"), (b - a).cast("int")))
-    text = F.when(F.col("spans").isNull(), F.col("text")).otherwise(F.array_join(kept, ""))
+    text = F.when(F.col(f"{o}s").isNull(), F.col("text")).otherwise(F.array_join(kept, ""))
     return joined.select(*[text.alias("text") if c == "text" else F.col(c) for c in docs.columns])
 
 
