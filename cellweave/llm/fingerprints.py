@@ -12,7 +12,7 @@ K = 128  # hashes kept
 WIDTH = 5  # words of a shingle
 WHITE = r"[\x20\x09-\x0D]+"
 SPACE_OF_HASHES = 2.0**63
-CELLS = 16384  # of the id range, whose counts the driver reads
+CUTS, FANOUT = 16384, 128  # of the ids in order, which the driver reads; they are searched in two steps of FANOUT
 
 
 def let(value: Column, use) -> Column:
@@ -84,31 +84,33 @@ def with_next(docs: DataFrame, own: Column, rows_per_bucket: int = 4000) -> Data
 
     Rows follow by (doc_id, hash of text), null ids first; the first follows the last.
 
-    Ids are cut into buckets of near equal size at cells of their range; the texts are shuffled once, by bucket, and
-    the row that begins a bucket is sent to the one before as well. So no task sees more than a bucket.
+    Ids are cut into buckets of near equal size at their quantiles, whatever their range; the texts are shuffled once, by
+    bucket, and the row that begins a bucket is sent to the one before as well. So no task sees more than a bucket (of up
+    to 1/16384 of all rows where there are very many; rows of one id share one).
     """
-    base = docs.select("doc_id", text_or_empty().alias("text"))
-    low, high, first = base.agg(F.min("doc_id"), F.max("doc_id"), F.min(F.struct(F.col("doc_id").isNotNull().alias("known"), "doc_id", F.xxhash64("text").alias("h")))).first()
+    base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_or_empty().alias("text"))
+    n, first = base.agg(F.count("*"), F.min(F.struct(F.col("doc_id").isNotNull().alias("known"), "doc_id", F.xxhash64("text").alias("h")))).first()
     if first is None:
         return base.select("doc_id", "text", own.alias("own"), F.col("text").alias("next_text"), own.alias("next"))
-    low, high = (0, 0) if low is None else (low, high)
-    span = max(1, -(-(high - low + 1) // CELLS))
-    cell = F.coalesce(F.floor((F.col("doc_id") - F.lit(low)) / F.lit(span)) + 1, F.lit(0)).cast("int")
-    counts = {r["cell"]: (r["n"], r["least"]) for r in base.groupBy(cell.alias("cell")).agg(F.count("*").alias("n"), F.min("doc_id").alias("least")).collect()}  # CELLS + 1 rows at most
-    number, firsts, filled = [], [], rows_per_bucket
-    for c in range(max(counts) + 1):
-        if c in counts and filled >= rows_per_bucket:
-            firsts.append(counts[c][1])
-            filled = 0
-        number.append(max(len(firsts) - 1, 0))
-        filled += counts.get(c, (0, 0))[0]
-    listed = lambda xs, kind: F.split(F.lit(",".join(map(str, xs))), ",").cast(f"array<{kind}>")
-    bucket = F.element_at(listed(number, "int"), cell + 1)
-    begins = F.element_at(listed([low - 1 if f is None else f for f in firsts], "bigint"), F.col("b") + 1) == F.col("doc_id")
+    parts = min(CUTS, -(-n // rows_per_bucket))
+    cuts = base.agg(F.percentile_approx("doc_id", [k / parts for k in range(1, parts)], 10 * CUTS).alias("c")).first()["c"] if parts > 1 else None
+    cuts = sorted(set(cuts or []))
+    groups = [cuts[i : i + FANOUT] for i in range(0, len(cuts), FANOUT)]
+    listed = lambda xs: F.split(F.lit(",".join(map(str, xs))), ",").cast("array<bigint>")
+    passed = lambda xs: F.size(F.filter(xs, lambda c: c <= F.col("doc_id")))
+    group = passed(listed([g[0] for g in groups])) if groups else F.lit(0)
+    inner = F.array(*[listed(g) for g in groups]) if groups else None
+    bucket = F.lit(0) if not groups else F.coalesce(F.when(group > 0, (group - 1) * FANOUT + passed(F.element_at(inner, group))), F.lit(0))
+    bucket = F.when(F.col("doc_id").isNull(), F.lit(0)).otherwise(bucket)
+    rows = base.groupBy(bucket.alias("b")).agg(F.min("doc_id").alias("least")).orderBy("b").collect()  # CUTS + 1 rows at most
+    firsts = [r["least"] or 0 for r in rows]
+    place = {r["b"]: k for k, r in enumerate(rows)}
+    number = F.element_at(listed([place.get(b, 0) for b in range(len(cuts) + 1)]), bucket + 1).cast("int")
+    begins = F.element_at(listed(firsts), F.col("b") + 1) == F.col("doc_id")
     h = F.xxhash64("text")
     wraps = F.col("doc_id").eqNullSafe(F.lit(first["doc_id"])) & (h == F.lit(first["h"]))
     last = len(firsts) - 1
-    placed = base.withColumn("b", bucket)
+    placed = base.withColumn("b", number)
     targets = F.array(
         F.struct(F.col("b").alias("at"), F.lit(0).alias("kind")),
         F.when((F.col("b") > 0) & begins, F.struct((F.col("b") - 1).alias("at"), F.lit(1).alias("kind"))),

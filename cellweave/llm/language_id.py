@@ -14,10 +14,6 @@ PAD = 256
 UNKNOWN = "und"
 
 
-def gate(x: np.ndarray) -> np.ndarray:
-    return 0.5 * np.tanh(0.5 * x) + 0.5
-
-
 class ByteGRU:
     """Two gated recurrent layers, one from each end, and a softmax over languages at every byte.
 
@@ -132,32 +128,32 @@ class ByteGRU:
         return losses
 
 
-def windows(buffer: np.ndarray, offsets: np.ndarray, width: int = WINDOW):
-    """Bytes of texts in rows of `width`, the last of a text padded: (uint16 rows, text of each row)."""
+def windows(buffer: np.ndarray, offsets: np.ndarray, width: int = WINDOW, chunk: int = 2048):
+    """Bytes of texts in rows of `width`, the last of a text padded, a chunk of rows at a time: (uint16 rows, text of each row). So what is held does not grow with a text."""
     sizes = np.diff(offsets)
-    count = -(-sizes // width)
-    owner = np.repeat(np.arange(len(sizes)), count)
-    place = np.arange(int(count.sum())) - np.repeat(np.cumsum(count) - count, count)
-    start = offsets[:-1][owner] + place * width
-    index = start[:, None] + np.arange(width)
-    real = index < offsets[1:][owner][:, None]
-    rows = np.full(index.shape, PAD, np.uint16)
-    rows[real] = buffer[index[real]]
-    return rows, owner
-
-
-def pooled(model: ByteGRU, buffer: np.ndarray, offsets: np.ndarray, chunk: int = 2048):
+    ends = np.cumsum(-(-sizes // width))
+    total = int(ends[-1]) if len(ends) else 0
+    for i in range(0, total, chunk):
+        row = np.arange(i, min(i + chunk, total))
+        owner = np.searchsorted(ends, row, side="right")
+        place = row - (ends[owner] - -(-sizes[owner] // width))
+        index = (offsets[:-1][owner] + place * width)[:, None] + np.arange(width)
+        real = index < offsets[1:][owner][:, None]
+        rows = np.full(index.shape, PAD, np.uint16)
+        rows[real] = buffer[index[real]]
+        yield rows, owner
+
+
+def pooled(model: ByteGRU, buffer: np.ndarray, offsets: np.ndarray):
     """Mean probability of each language over the bytes of each text, and the count of bytes that each one labels."""
-    rows, owner = windows(buffer, offsets)
     n, c = len(offsets) - 1, len(model.langs)
     total, votes = np.zeros((n, c)), np.zeros((n, c))
-    for i in range(0, len(rows), chunk):
-        x = np.ascontiguousarray(rows[i : i + chunk].T)
+    for rows, who in windows(buffer, offsets):
+        x = np.ascontiguousarray(rows.T)
         y = model.probabilities(x)
         real = x != PAD
         y *= real[..., None]
         best = y.argmax(axis=2)
-        who = owner[i : i + chunk]
         by_row = y.sum(axis=0, dtype=np.float64)
         for k in range(c):
             total[:, k] += np.bincount(who, by_row[:, k], n)
@@ -200,7 +196,7 @@ def train(docs: DataFrame, seed: int = 0, **bounds) -> ByteGRU | None:
 def identify(docs: DataFrame, model: ByteGRU | None, key_cols: list[str], text_col: str = "text") -> DataFrame:
     """key_cols, lang_pred, score and agreement by row of docs.
 
-    Every byte of the whole text is labelled; score is the mean probability of lang_pred over the bytes and agreement
+    Every byte of the whole text is labelled, in windows of WINDOW bytes that the network reads each by itself; score is the mean probability of lang_pred over the bytes and agreement
     the share of bytes labelled with it. A null text, an empty one and one without letters give `und` and 0, as does a
     model of nothing. Equal texts get equal answers; repeated rows and null keys are answered row by row; an empty
     table gives an empty result; of the other columns none is read.

@@ -14,15 +14,21 @@ from cellweave.llm.common import settle
 PAGE = 64  # entries of a node
 SHARD = 8192  # vectors of a tree, about
 BLOCK = 512  # queries searched together
-SLACK = 1e-7  # of a distance, for rounding; scores themselves are whole numbers and exact
+ROUNDING = 1e-13  # of the squared norms that a squared distance is made of: far above what float64 loses over some thousand dimensions
+WHOLE = 2.0**53  # whole numbers below it are exact in float64
 
 
 def distances(a: np.ndarray, b: np.ndarray) -> np.ndarray:
-    """Euclidean, between the rows of a and b."""
+    """Euclidean, between the rows of a and b: near enough to deal points out, but not for bounds."""
     sq = (a * a).sum(1)[:, None] + (b * b).sum(1)[None, :] - 2.0 * (a @ b.T)
     return np.sqrt(np.maximum(sq, 0.0))
 
 
+def to_one(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Euclidean, between the rows of a and the point b, from their differences."""
+    return np.sqrt(((a - b) ** 2).sum(1))
+
+
 class MTree:
     """A page is (points, distances to the page's own routing point, covering radii, children, rows): the first two of each entry; inner
     pages have radii and children, leaves have rows.
@@ -32,21 +38,22 @@ class MTree:
     def __init__(self, points: np.ndarray, page: int = PAGE, seed: int = 0):
         self.page, self.rng = page, np.random.default_rng(seed)
         self.all, self.center = points, points.mean(0)
+        self.scale = float((points * points).sum(1).max())
         self.root = self._build(np.arange(len(points)), self.center)
 
     def stored(self) -> bytes:
-        return pickle.dumps((self.center, self.root), protocol=5)
+        return pickle.dumps((self.center, self.scale, self.root), protocol=5)
 
     @classmethod
     def read(cls, data: bytes) -> MTree:
         tree = cls.__new__(cls)
-        tree.center, tree.root = pickle.loads(data)
+        tree.center, tree.scale, tree.root = pickle.loads(data)
         return tree
 
     def _build(self, rows: np.ndarray, parent: np.ndarray) -> tuple:
         pts = self.all[rows]
         if len(rows) <= self.page:
-            return pts, distances(pts, parent[None])[:, 0], None, None, rows
+            return pts, to_one(pts, parent), None, None, rows
         n = min(self.page, -(-len(rows) // self.page) * 2)
         routing = pts[self.rng.choice(len(rows), n, replace=False)]
         nearest = distances(pts, routing).argmin(1)
@@ -55,21 +62,23 @@ class MTree:
         kept = [k for k in range(n) if (nearest == k).any()]
         children = [self._build(rows[nearest == k], routing[k]) for k in kept]
         routing = routing[kept]
-        radius = np.array([distances(pts[nearest == k], routing[i][None]).max() for i, k in enumerate(kept)])
-        return routing, distances(routing, parent[None])[:, 0], radius, children, None
+        radius = np.array([to_one(pts[nearest == k], routing[i]).max() for i, k in enumerate(kept)])
+        return routing, to_one(routing, parent), radius, children, None
 
     def search(self, query: np.ndarray, k: int, score):
         """The k rows that `score` puts first, found best-first; counts = distances that were computed and that bounds saved.
 
-        score(rows) gives (key, row) for the rows that may answer; keys begin with the distance and order ties.
+        score(rows) gives (key, row) for the rows that may answer; keys begin with the distance and order ties. Bounds are
+        loosened by four times what rounding can add to a distance, the root of what it adds to a squared one.
         """
+        slack = 4.0 * np.sqrt(ROUNDING * (self.scale + float(query @ query)))
         best: list[tuple] = []  # the worst of the k on top
         done = saved = 0
         heap = [(0.0, 0, self.root, float(np.linalg.norm(query - self.center)))]
         count = 1
         while heap:
             bound, _, node, to_routing = heapq.heappop(heap)
-            limit = -best[0][0][0] * (1 + SLACK) + SLACK if len(best) >= k else np.inf
+            limit = -best[0][0][0] + slack if len(best) >= k else np.inf
             if bound > limit:
                 break
             # By the triangle inequality, from stored distances alone:
@@ -80,7 +89,7 @@ class MTree:
             if not len(near):
                 continue
             done += len(near)
-            d = np.sqrt(((points[near] - query) ** 2).sum(1))
+            d = to_one(points[near], query)
             if children:
                 bounds = np.maximum(d - radius[near], 0.0)
                 for i in np.flatnonzero(bounds <= limit):
@@ -159,14 +168,20 @@ def search_index(queries: DataFrame, index: DataFrame, k: int = 10, block: int =
                 for q in batch.column("queries")[i].as_py():
                     x = np.array(q["v"])
                     point = np.append(x, 0.0)
-                    base = float(x @ x) + norm2
+                    own = float(x @ x)
+                    exact = np.sqrt(own) * np.sqrt(norm2) < WHOLE  # then each sum on the way to a product is a whole number that float64 holds
+
+                    def products(rows):
+                        if exact:
+                            return (v[rows] @ x).astype(np.int64).tolist()
+                        whole = [int(c) for c in x.tolist()]
+                        return [sum(int(a) * b for a, b in zip(v[r].tolist(), whole)) for r in rows.tolist()]
 
                     def score(rows):
-                        products = v[rows] @ x
-                        return [((float(np.sqrt(max(base - 2 * p, 0.0))), -p, int(ids[r])), int(r)) for p, r in zip(products.tolist(), rows.tolist()) if ids[r] != q["vec_id"]]
+                        return [((float(np.sqrt(max(own + norm2 - 2 * p, 0.0))), -p, int(ids[r])), int(r)) for p, r in zip(products(rows), rows.tolist()) if ids[r] != q["vec_id"]]
 
                     found, done, saved = tree.search(point, k, score)
-                    out += [(q["vec_id"], int(ids[r]), int(v[r] @ x), done, saved) for r in found]
+                    out += [(q["vec_id"], int(ids[r]), p, done, saved) for r, p in zip(found, products(np.array(found, np.int64)))]
                 cols = list(zip(*out)) if out else [[]] * 5
                 yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], ["query_id", "vec_id", "score", "computed", "saved"])
 

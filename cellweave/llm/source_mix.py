@@ -6,7 +6,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from cellweave.llm.common import WORD, settle, text_or_empty
+from cellweave.llm.common import WORD, own_names, settle, text_or_empty
 
 MAX_REPEATS = 3
 CELLS = 4096  # cells of the virtual-time axis whose sums the driver reads
@@ -118,18 +118,18 @@ def mix_sources(docs: DataFrame, weights: tuple[int, ...] = (1, 2, 3), seed: int
 
     Rows equal in doc_id and size share one decision, the larger one.
     """
-    names = docs.columns
+    o = own_names(docs)
     made = mix_decisions(docs.select("doc_id", "text", "source"), weights, seed).where("passes > 0")
-    made = made.groupBy(F.col("_key").alias("_k"), F.col("size").alias("_n")).agg(F.max("passes").alias("_passes"))
-    keyed = docs.withColumn("_key", shuffle_key(seed)).withColumn("_size", F.regexp_count(text_or_empty(), F.lit(WORD)).cast("long"))
-    out = keyed.join(made, (F.col("_key") == F.col("_k")) & (F.col("_size") == F.col("_n")))
-    return out.withColumn("_copy", F.explode(F.array_repeat(F.lit(1), F.col("_passes")))).select(*names)
+    made = made.groupBy(F.col("_key").alias(f"{o}k"), F.col("size").alias(f"{o}n")).agg(F.max("passes").alias(f"{o}passes"))
+    keyed = docs.withColumns({f"{o}key": shuffle_key(seed), f"{o}size": F.regexp_count(text_or_empty(), F.lit(WORD)).cast("long")})
+    out = keyed.join(made, (F.col(f"{o}key") == F.col(f"{o}k")) & (F.col(f"{o}size") == F.col(f"{o}n")))
+    return out.withColumn(f"{o}copy", F.explode(F.array_repeat(F.lit(1), F.col(f"{o}passes")))).select(*docs.columns)
 
 
 def op3_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     """doc_id, size, source_size, target, taken, source."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text", "source")
-    return mix_decisions(docs).select("doc_id", "source", "size", "source_size", "target", "taken")
+    return mix_decisions(docs).select("doc_id", "size", "source_size", "target", "taken", "source")
 
 
 OP3_SQL = r"""
@@ -152,5 +152,5 @@ c AS (
 e AS (SELECT doc_id, k, size, total, pass, CAST(cum + source_size * pass AS DOUBLE) / target AS at_ FROM c, range(3) p(pass) WHERE size > 0),
 o AS (SELECT *, coalesce(sum(size) OVER (ORDER BY at_, k, pass ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS start FROM e),
 n AS (SELECT doc_id, count(*) AS passes FROM o WHERE start < total GROUP BY 1)
-SELECT c.doc_id, c.source, c.size, c.source_size, c.target, CAST(c.size * coalesce(n.passes, 0) AS BIGINT) AS taken FROM c LEFT JOIN n USING (doc_id)
+SELECT c.doc_id, c.size, c.source_size, c.target, CAST(c.size * coalesce(n.passes, 0) AS BIGINT) AS taken, c.source FROM c LEFT JOIN n USING (doc_id)
 """

@@ -7,7 +7,7 @@ import hashlib
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from cellweave.llm.common import path_exists, scratch_path, slices, text_or_empty, worker_cache
+from cellweave.llm.common import own_names, path_exists, scratch_path, settle, slices, text_or_empty, worker_cache
 
 CACHE_SCHEMA = "digest binary, version string, n_tokens bigint"
 
@@ -59,7 +59,7 @@ def cached_counts(spark: SparkSession, cache_dir: str, version: str) -> DataFram
 
 
 def count_tokens(docs: DataFrame, tokenizer_path: str, cache_dir: str, text_col: str = "text") -> DataFrame:
-    """Adds n_bytes (UTF-8) and n_tokens to docs; other columns stay, whatever their names.
+    """Adds n_bytes (UTF-8) and n_tokens to docs, in place of columns of these names; all others stay, whatever their names.
 
     The content is normalised only in ways that cannot change a count: null becomes the empty text, which has 0
     tokens. Content digest and tokenizer digest together key the cache, a Parquet folder that is appended to.
@@ -73,10 +73,12 @@ def count_tokens(docs: DataFrame, tokenizer_path: str, cache_dir: str, text_col:
     known = cached_counts(spark, cache_dir, version)
     misses = content if known is None else content.join(known, "digest", "left_anti")
     encode_misses(misses.dropDuplicates(["digest"]), tokenizer_path, version).write.mode("append").parquet(cache_dir)
-    counts = cached_counts(spark, cache_dir, version).withColumnRenamed("digest", "_digest").withColumnRenamed("n_tokens", "_count")
-    joined = docs.withColumn("_key", digest).join(counts, F.col("_key") == F.col("_digest"), "left")
+    o = own_names(docs)
+    counts = cached_counts(spark, cache_dir, version).select(F.col("digest").alias(f"{o}digest"), F.col("n_tokens").alias(f"{o}count"))
+    # Copies meet their one count by a join of two plain shuffles, whose large parts Spark splits.
+    joined = docs.withColumn(f"{o}key", digest).join(settle(counts, "token-counts"), F.col(f"{o}key") == F.col(f"{o}digest"), "left")
     kept = [F.col(c) for c in docs.columns if c not in ("n_bytes", "n_tokens")]
-    return joined.select(*kept, F.octet_length(text_or_empty(text_col)).cast("long").alias("n_bytes"), F.col("_count").alias("n_tokens"))
+    return joined.select(*kept, F.octet_length(text_or_empty(text_col)).cast("long").alias("n_bytes"), F.col(f"{o}count").alias("n_tokens"))
 
 
 def op2_token_counts(spark: SparkSession, sf_dir: str, limit: int = 1024) -> DataFrame:
