@@ -251,18 +251,29 @@ def _(spark, d):
     return rows[0].unionByName(rows[1]).unionByName(rows[2])
 
 
-@query("als_history_brand3")
+@query("als_history_brand3", f"SELECT sweep, round(lambda0, 3) + 0.0 AS lambda0, round(lambda1, 3) + 0.0 AS lambda1, round(fit, 5) + 0.0 AS fit FROM ({O.sweep('brand3', 'history', 5)})")
 def _(spark, d):
     """Fit and norms sweep by sweep."""
     model = cp_als(wl.brand3(spark, d), 2, max_iter=5, method="auto")
-    return spark.createDataFrame([(h["sweep"], h["fit"], *h["lam"]) for h in model.history], "sweep int, fit double, lambda0 double, lambda1 double")
+    return spark.createDataFrame([(h["sweep"], round(h["lam"][0], 3), round(h["lam"][1], 3), round(h["fit"], 5)) for h in model.history], "sweep int, lambda0 double, lambda1 double, fit double")
 
 
-@query("als_planted_recovery")
-def _(spark, d):
-    """Fit of a planted array of rank 2 after 12 sweeps."""
-    model = cp_als(wl.planted(spark), 2, max_iter=12, method="auto")
-    return spark.createDataFrame([(h["sweep"], h["fit"]) for h in model.history], "sweep int, fit double")
+for _k, _t in (("queue", "brand3"), ("fused", "brand3"), ("spread", "events4"), ("plan", "purchase3")):
+
+    @query(f"als_two_sweeps_{_k}_{_t}", f"SELECT round(lambda0, 3) + 0.0 AS lambda0, round(lambda1, 3) + 0.0 AS lambda1, round(fit, 5) + 0.0 AS fit FROM ({O.sweep(_t, sweeps=2)})")
+    def _(spark, d, k=_k, t=_t):
+        """A queue that lives on into the second sweep and is cut to files between them; hot indices spread; the planner's choice."""
+        model = cp_als(wl.BUILDERS[t](spark, d), 2, max_iter=2, method="fused" if k == "spread" else k, partitions=8 if k in ("fused", "spread") else None, cut_every=1, spread=k == "spread")
+        return spark.createDataFrame([(round(float(model.lam[0]), 3), round(float(model.lam[1]), 3), round(float(model.fit), 5))], "lambda0 double, lambda1 double, fit double")
+
+
+for _k in ("coo", "queue", "fused", "unfold", "auto"):
+
+    @query(f"als_planted_recovery_{_k}", f"SELECT sweep, round(fit, 5) + 0.0 AS fit FROM ({O.sweep('planted', 'history', 6)})")
+    def _(spark, d, k=_k):
+        """Fit of a planted array of rank 2, sweep by sweep."""
+        model = cp_als(wl.planted(spark), 2, max_iter=6, method=k, partitions=8 if k == "fused" else None)
+        return spark.createDataFrame([(h["sweep"], round(h["fit"], 5)) for h in model.history], "sweep int, fit double")
 
 
 # The model after the start, lambda = 1: what reconstruct and residual say of the modular factors.
@@ -320,7 +331,17 @@ for _t in ("purchase3", "purchase4", "star5", "brand3", "events4", "trigram3", "
     QUERIES[f"skew_{_t}_m0"] = lambda spark, d, t=_t: wl.BUILDERS[t](spark, d).skew_report(0)
     SQL[f"skew_{_t}_m0"] = f"{O.tensor(_t)} SELECT count(*) AS indices, avg(g) AS mean_degree, CAST(quantile_cont(g, 0.5) AS DOUBLE) AS median_degree, CAST(quantile_cont(g, 0.99) AS DOUBLE) AS p99_degree, max(g) AS max_degree, max(g) / sum(g) AS hot_share FROM (SELECT i0, count(*) AS g FROM t GROUP BY 1)"
 
-QUERIES["approximate_extents_purchase3"] = lambda spark, d: wl.purchase3(spark, d).approximate_extents()
+
+
+@query("approximate_extents_purchase3", "SELECT true AS near0, true AS near1, true AS near2")
+def _(spark, d):
+    """Whether each approximate count of indices is within four standard errors of the exact one."""
+    st = wl.purchase3(spark, d)
+    exact = st.stats().select(*[F.col(f"seen{k}").alias(f"exact{k}") for k in range(3)])
+    both = st.approximate_extents(0.02).join(F.broadcast(exact))  # one row each
+    return both.select(*[(F.abs(F.col(f"seen{k}") - F.col(f"exact{k}")) <= 0.08 * F.col(f"exact{k}") + 1).alias(f"near{k}") for k in range(3)])
+
+
 QUERIES["degrees_purchase3_m2"] = lambda spark, d: wl.purchase3(spark, d).degrees("supplier")
 SQL["degrees_purchase3_m2"] = f"{O.tensor('purchase3')} SELECT i2 AS idx, count(*) AS degree, sum(x) AS total FROM t GROUP BY 1"
 QUERIES["marginals_brand3"] = lambda spark, d: wl.brand3(spark, d).marginals((0,), (1,), (2,), (0, 2), ())
@@ -366,15 +387,8 @@ def _(spark, d):
     q = row_queue.queue_init(st, f, 0).swap()
     fq = row_queue.queue_init(st, f, 0, partitions=8).swap()
     plans = {"coo": mttkrp.mttkrp_coo(st, f, 0), "queue": row_queue.mttkrp_queue(q, f[0], 1)[0], "fused": row_queue.mttkrp_queue(fq, f[0], 1)[0], "broadcast": mttkrp.mttkrp_coo(st, f, 0, "broadcast")}
-    rows = [(k, tensor_exchanges(p)) for k, p in plans.items()]
-    old = spark.conf.get("spark.sql.requireAllClusterKeysForCoPartition")
-    spark.conf.set("spark.sql.requireAllClusterKeysForCoPartition", "false")
-    try:
-        both = mttkrp.mttkrp_unfold(st, f, 0, partitions=8, component=0)
-        rows.append(("unfold", tensor_exchanges(both)))
-    finally:
-        spark.conf.set("spark.sql.requireAllClusterKeysForCoPartition", old)
-    return spark.createDataFrame(sorted(rows), "method string, shuffles int")
+    plans["unfold"] = mttkrp.mttkrp_unfold(st, f, 0)
+    return spark.createDataFrame(sorted((k, tensor_exchanges(p)) for k, p in plans.items()), "method string, shuffles int")
 
 
 # ---- parts, shapes, joins of arrays ----
@@ -602,7 +616,7 @@ def _event_files(spark, d, by: str = "event_id % 5") -> str:
 def _(spark, d):
     types = wl.event_types(load_table(spark, d, "events"))
     stream = ts.cells_of(ts.event_stream(spark, _event_files(spark, d)), types)
-    return ts.run_to_table(stream, f"cells_{uuid.uuid4().hex}", own_folder(spark, "stream"))
+    return ts.run_to_table(stream, own_folder(spark, "cells"), own_folder(spark, "stream"))
 
 
 @query("stream_mttkrp_events", f"WITH t AS ({_DAYCELLS}) SELECT i0 AS idx, sum(x * {O.number(1, 0, 'i1')} * {O.number(2, 0, 'i2')}) AS m0, sum(x * {O.number(1, 1, 'i1')} * {O.number(2, 1, 'i2')}) AS m1 FROM t GROUP BY 1")
@@ -610,7 +624,7 @@ def _(spark, d):
     types = wl.event_types(load_table(spark, d, "events"))
     f = [spark.range(n).select(F.col("id").alias("idx"), modular(m, 0, F.col("id")).alias("a0"), modular(m, 1, F.col("id")).alias("a1")) for m, n in enumerate((1, len(types), 31))]
     stream = ts.stream_mttkrp(ts.event_stream(spark, _event_files(spark, d)), f, types)
-    return ts.run_to_table(stream, f"running_{uuid.uuid4().hex}", own_folder(spark, "stream"))
+    return ts.run_to_table(stream, own_folder(spark, "running"), own_folder(spark, "stream"))
 
 
 @query("windowed_tensor_day", "SELECT user_id, event_type, time_bucket(INTERVAL 1 DAY, ts) AS start, CAST(count(*) AS DOUBLE) AS x, round(sum(value), 4) + 0.0 AS total FROM events GROUP BY ALL")

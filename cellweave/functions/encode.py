@@ -12,18 +12,11 @@ from cellweave.storage import settle
 def dictionary(values: DataFrame, column: str, partitions: int = 64) -> DataFrame:
     """idx (from 0, in value order) and value, of the distinct non-null values of a column.
 
-    Values are cut into buckets at approximate quantiles, which keep their order; bucket sizes give offsets and each
-    bucket numbers its own rows, so no window runs over all of them. Written to the shared folder, as joins read it often.
+    Values are cut into buckets by ranges of the whole value, at cuts that Spark samples, so a shared prefix makes no bucket large; bucket
+    sizes give offsets and each bucket numbers its own rows, so no window runs over all of them. Written to the shared folder, as joins read it often.
     """
     distinct = values.select(F.col(column).alias("value")).where("value is not null").distinct()
-    kind = dict(distinct.dtypes)["value"]
-    # Strings have no quantiles: their leading bytes, as a number, keep byte order.
-    rank = F.conv(F.rpad(F.hex(F.substring(F.encode("value", "UTF-8"), 1, 6)), 12, "0"), 16, 10).cast("bigint") if kind == "string" else F.col("value").cast("double")
-    keyed, _ = settle(distinct.withColumn("_rank", rank), "values")
-    cuts = keyed.agg(F.percentile_approx("_rank", [k / partitions for k in range(1, partitions)], 10_000).alias("c")).first()["c"]
-    cuts = sorted(set(cuts or []))
-    bucket = F.size(F.filter(F.lit(cuts), lambda c: c <= F.col("_rank"))) if cuts else F.lit(0)
-    placed = keyed.withColumn("_bucket", bucket)
+    placed, _ = settle(distinct.repartitionByRange(partitions, "value").withColumn("_bucket", F.spark_partition_id()), "values")
     sizes = placed.groupBy("_bucket").agg(F.count("*").alias("n"))
     offsets = sizes.select("_bucket", F.coalesce(F.sum("n").over(W.orderBy("_bucket").rowsBetween(W.unboundedPreceding, -1)), F.lit(0)).alias("_before"))  # a row a bucket
     own = F.row_number().over(W.partitionBy("_bucket").orderBy("value"))

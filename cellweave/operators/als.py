@@ -10,15 +10,15 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.storagelevel import StorageLevel
 
-from cellweave.operators.linalg import GramPrefixSuffix, gram, pinv, solve_rows
+from cellweave.operators.linalg import GramPrefixSuffix, GramQueue, gram, pinv, solve_rows
 from cellweave.operators.model import CPModel
 from cellweave.operators.mttkrp import mttkrp_coo, mttkrp_naive, mttkrp_unfold
-from cellweave.operators.row_queue import QueueState, queue_advance, queue_init, queue_reduce
+from cellweave.operators.row_queue import QueueState, hot_indices, queue_advance, queue_init, queue_reduce
 from cellweave.storage import remove, settle
 from cellweave.tensor import SparseTensor
 
 ILL_CONDITIONED = 1e6
-METHODS = ("coo", "broadcast", "auto", "queue", "fused", "unfold", "naive")
+METHODS = ("coo", "broadcast", "auto", "queue", "fused", "unfold", "naive", "plan")
 
 
 def modular(mode: int, r: int, idx: Column | None = None) -> Column:
@@ -104,19 +104,29 @@ class Sweeper:
     layout: str = "wide"
     strategy: str = "shuffle"
     norm: str = "2"
+    spread: bool = False
     queue: QueueState | None = None
     paths: dict[int, str] = field(default_factory=dict)
     retired: list[str] = field(default_factory=list)
+    tables: list[str] = field(default_factory=list)
+
+    @property
+    def queued(self) -> bool:
+        return self.method in ("queue", "fused")
 
     def start(self) -> None:
+        """Grams of the start and, where there is a queue, its N - 1 joins: the only ones that it ever needs beside one for each update."""
         self.grams = [gram(f) for f in self.factors]
-        self.fill(0)
-
-    def fill(self, n: int) -> None:
-        """A new queue for mode n, from the factors alone: its plan has no history."""
-        if self.method in ("queue", "fused"):
+        if self.queued:
             parts = (self.partitions or int(self.st.df.sparkSession.conf.get("spark.sql.shuffle.partitions"))) if self.method == "fused" else None
-            self.queue = queue_init(self.st, self.factors, n, self.layout, parts).swap(self.queue)
+            hot = hot_indices(self.st, parts) if parts and self.spread else None
+            self.queue = queue_init(self.st, self.factors, 0, self.layout, parts, hot).swap()
+
+    def cut(self) -> None:
+        """Writes the queue, so that its lineage begins at files."""
+        if self.queue is not None:
+            self.queue = self.queue.cut()
+            self.tables.append(self.queue.table[0])
             self.clear()
 
     def clear(self) -> None:
@@ -125,7 +135,7 @@ class Sweeper:
             remove(self.st.df.sparkSession, self.retired.pop())
 
     def kernel(self, n: int) -> DataFrame:
-        if self.method in ("queue", "fused"):
+        if self.queued:
             if self.queue.key != n:
                 self.queue = queue_advance(self.queue, self.factors[self.queue.key], n).swap(self.queue)
             return queue_reduce(self.queue)
@@ -151,7 +161,12 @@ class Sweeper:
     def release(self) -> None:
         self.clear()
         if self.queue is not None:
-            self.queue.df.unpersist()
+            self.queue.release()
+            for f in self.queue.hot or ():
+                f.unpersist()
+        while self.tables:
+            if name := self.tables.pop():
+                self.st.df.sparkSession.sql(f"DROP TABLE IF EXISTS {name}")
 
 
 def cp_als(
@@ -167,15 +182,18 @@ def cp_als(
     cache: str = "raw",
     layout: str = "wide",
     partitions: int | None = None,
-    refill_every: int = 5,
+    cut_every: int = 1,
+    spread: bool = False,
     on_sweep=None,
 ) -> CPModel:
     """A rank-R model of an array of any order (3 for the unfolding baseline), by sweeps over its modes.
 
-    method: coo (shuffled joins), broadcast, auto (broadcast what is small), queue, fused (queue with one exchange a mode), unfold, naive.
+    method: coo (shuffled joins), broadcast, auto (broadcast what is small), queue, fused (queue with one exchange a mode), unfold, naive, or
+    plan (the planner's choice from the array's size, extents and hottest indices). spread: a fused queue deals the cells of hot indices to several tasks.
     factors: a start, else init 'modular' or 'hash'. Updated factors are written to the shared folder, so plans and lineage stay
-    short and a lost executor costs no more than the current update; a queue, whose partitioning a file would lose, is filled
-    anew from the factors every refill_every sweeps instead. The returned factors are read from those files.
+    short and a lost executor costs no more than the current update. A queue lives over all sweeps; every cut_every sweeps it is
+    written there too, a fused one as a table bucketed by its key. The returned factors are read from those files.
+    The first sweep's seconds, and those of its first mode, include the start of the queue (`startup`).
     """
     if method not in METHODS:
         raise ValueError(f"method {method!r} is none of {METHODS}")
@@ -188,23 +206,35 @@ def cp_als(
     norm2, n_cells = st.df.agg(F.coalesce(F.sum(F.col("x") * F.col("x")), F.lit(0.0)), F.count("*")).first()
     if not n_cells:
         raise ValueError("the array has no nonzeros")
-    run = Sweeper(st, list(factors) if factors else initial_factors(st, rank, init, seed), method, partitions, layout, norm=norm)
+    if method == "plan":
+        from cellweave.plans.planner import plan_for
+
+        chosen = plan_for(st, rank)
+        method, partitions, spread = chosen.method, partitions or chosen.partitions, spread or chosen.spread
+    run = Sweeper(st, list(factors) if factors else initial_factors(st, rank, init, seed), method, partitions, layout, norm=norm, spread=spread)
     run.factors = [f.persist() for f in run.factors]
     starts = list(run.factors)
-    run.start()
     history: list[dict] = []
+    began = time.time()
+    run.start()
+    startup = time.time() - began
+    shared = GramQueue(run.grams[1:]) if run.queued else None
     while True:
-        began = time.time()
-        if history and len(history) % refill_every == 0:
-            run.fill(0)
-        shared = GramPrefixSuffix(run.grams)
+        if history:
+            began = time.time()
+            if len(history) % cut_every == 0:
+                run.cut()
+        if not run.queued:
+            shared = GramPrefixSuffix(run.grams)
         seconds = []
         for n in range(st.order):
             at = time.time()
             up = run.step(n, shared.product(n))
             shared.updated(up.gram)
             seconds.append(time.time() - at)
-        history.append({"sweep": len(history) + 1, "fit": fit_of(norm2, up.inner, up.lam, run.grams), "lam": up.lam.tolist(), "seconds": time.time() - began, "by_mode": seconds})
+        if not history:
+            seconds[0] += startup
+        history.append({"sweep": len(history) + 1, "startup": 0.0 if history else startup, "fit": fit_of(norm2, up.inner, up.lam, run.grams), "lam": up.lam.tolist(), "seconds": time.time() - began, "by_mode": seconds})
         for f in starts:
             f.unpersist()
         starts = []

@@ -65,16 +65,17 @@ def gram_product(grams: list[np.ndarray], skip: int | None = None) -> np.ndarray
 
 
 class GramQueue:
-    """Gram matrices of the modes in the queue, oldest first: each is computed once a sweep."""
+    """Gram matrices of the modes whose rows the queue holds, oldest first, over all sweeps: each update takes the oldest out and puts its own in."""
 
     def __init__(self, grams: list[np.ndarray]):
         self.held = deque(grams)
 
-    def advance(self, new: np.ndarray) -> None:
+    def updated(self, new: np.ndarray) -> None:
         self.held.popleft()
         self.held.append(new)
 
-    def product(self) -> np.ndarray:
+    def product(self, n: int | None = None) -> np.ndarray:
+        """For the mode that is next, whichever its number n."""
         return gram_product(list(self.held))
 
 

@@ -71,9 +71,11 @@ def mttkrp_coo(st: SparseTensor, factors: list[DataFrame], mode: int, strategy:
 
 def mttkrp_unfold(st: SparseTensor, factors: list[DataFrame], mode: int, partitions: int | None = None, component: int | None = None) -> DataFrame:
     """The older pipeline on the unfolded matrix, order 3 only: both factors are joined to copies of the matrix, one of them with its
-    values made 1, and the copies are joined with each other on (row, column, component), multiplied and summed.
+    values made 1, and the copies meet on (row, column, component), are multiplied and summed.
 
-    Kept with its four shuffles as a baseline; partitions fixes the exchange of the last two by row. component: one column of the factors alone.
+    Kept with its four shuffles of the nonzeros as a baseline: each copy is dealt once by its column for the join and once by row. Dealt alike
+    by row, the copies are put under each other and their cells met by an aggregate, so what follows stays within a task under any
+    settings. partitions: of the last two exchanges. component: one column of the factors alone.
     """
     if st.order != 3:
         raise ValueError(f"the unfolding baseline is for arrays of order 3, not {st.order}")
@@ -84,13 +86,15 @@ def mttkrp_unfold(st: SparseTensor, factors: list[DataFrame], mode: int, partiti
     c, b = (as_long(factors[m]).withColumnRenamed("idx", "k") for m in (high, low))
     if component is not None:
         c, b = c.where(F.col("r") == component), b.where(F.col("r") == component)
-    with_c = matrix.withColumn("k", F.expr(f"z div {step}L")).join(c.hint("merge"), "k").select("row", "z", "r", (F.col("x") * F.col("a")).alias("c"))
+    parts = partitions or int(st.df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    with_c = matrix.withColumn("k", F.expr(f"z div {step}L")).join(c.hint("merge"), "k").select("row", "z", "r", (F.col("x") * F.col("a")).alias("c"), F.lit(None).cast("double").alias("b"))
     pattern = matrix.select("row", "z", F.lit(1.0).alias("x"))  # the nonzeros' places
-    with_b = pattern.withColumn("k", F.pmod("z", F.lit(step).cast("bigint"))).join(b.hint("merge"), "k").select("row", "z", "r", (F.col("x") * F.col("a")).alias("b"))
-    if partitions:
-        with_c, with_b = with_c.repartition(partitions, "row"), with_b.repartition(partitions, "row")
-    both = with_c.join(with_b.hint("merge"), ["row", "z", "r"]).groupBy("row", "r").agg(F.sum(F.col("c") * F.col("b")).alias("m"))
-    return both.groupBy(F.col("row").alias("idx")).agg(*[F.sum(F.when(F.col("r") == r, F.col("m"))).alias(f"m{r}") for r in range(rank) if component in (None, r)])
+    with_b = pattern.withColumn("k", F.pmod("z", F.lit(step).cast("bigint"))).join(b.hint("merge"), "k").select("row", "z", "r", F.lit(None).cast("double").alias("c"), (F.col("x") * F.col("a")).alias("b"))
+    both = with_c.repartition(parts, "row").union(with_b.repartition(parts, "row"))
+    # A cell without a row in either factor has a null product, which sums leave out.
+    cells = both.groupBy("row", "z", "r").agg((F.sum("c") * F.max("b")).alias("m"))
+    rows = cells.groupBy("row", "r").agg(F.sum("m").alias("m"))
+    return rows.groupBy(F.col("row").alias("idx")).agg(*[F.sum(F.when(F.col("r") == r, F.col("m"))).alias(f"m{r}") for r in range(rank) if component in (None, r)])
 
 
 def mttkrp_unfold_by_column(st: SparseTensor, factors: list[DataFrame], mode: int) -> DataFrame:

@@ -84,12 +84,12 @@ def shuffle_bytes(log_dir: str) -> dict[str, int]:
 
 
 def bench_als(st: SparseTensor, method: str, rank: int = 2, sweeps: int = 3, **options) -> dict:
-    """Seconds of a sweep, after a first one that also starts the queue; and seconds by mode."""
+    """Mean seconds of the sweeps after the first; of the first one, which includes the start of the queue; of that start; and by mode."""
     from cellweave.operators.als import cp_als
 
     history = cp_als(st, rank, max_iter=sweeps + 1, method=method, **options).history
     later = history[1:]
-    return {"method": method, "seconds": sum(h["seconds"] for h in later) / len(later), "first": history[0]["seconds"], "by_mode": [sum(h["by_mode"][n] for h in later) / len(later) for n in range(st.order)], "fit": history[-1]["fit"]}
+    return {"method": method, "seconds": sum(h["seconds"] for h in later) / len(later), "first": history[0]["seconds"], "startup": history[0]["startup"], "by_mode": [sum(h["by_mode"][n] for h in later) / len(later) for n in range(st.order)], "fit": history[-1]["fit"]}
 
 
 def bench_modes(st: SparseTensor, method: str, rank: int = 2, include_init: bool = True, partitions: int | None = None) -> list[float]:
@@ -101,8 +101,7 @@ def bench_modes(st: SparseTensor, method: str, rank: int = 2, include_init: bool
     st.df.count()
     run = Sweeper(st, factors, method, partitions)
     seconds, began = [], time.time()
-    if method in ("queue", "fused"):
-        run.start()
+    run.start()
     start = time.time() - began
     for n in range(st.order):
         began = time.time()

@@ -8,6 +8,8 @@ from pyspark.sql import functions as F
 from cellweave.functions.encode import code, day_index
 from cellweave.functions.kernels import rank_of
 from cellweave.operators.als import cp_als
+from cellweave.operators.model import CPModel
+from cellweave.storage import exists, new_path, remove
 from cellweave.tensor import SparseTensor, TensorSpec
 
 EVENT_SCHEMA = "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string, value double, props string"
@@ -48,11 +50,24 @@ def stream_mttkrp(ev: DataFrame, factors: list[DataFrame], types: list[str], mod
     return df.groupBy(F.col(f"i{mode}").alias("idx")).agg(*[F.sum(t).alias(f"m{r}") for r, t in enumerate(terms)])
 
 
-def run_to_table(stream: DataFrame, name: str, checkpoint: str, mode: str = "complete") -> DataFrame:
-    """Runs a stream over what is there and returns its result as a table in memory: for small results and tests."""
-    q = stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+def run_to_table(stream: DataFrame, path: str, checkpoint: str, mode: str = "complete") -> DataFrame:
+    """Runs a stream over what is there and returns its result. Each batch's rows are written as Parquet below path by the executors, the
+    latest replacing the ones before; the driver holds none of them."""
+    spark = stream.sparkSession
+    written: list[str] = []
+
+    def write(rows: DataFrame, batch_id: int) -> None:
+        to = f"{path}/batch-{batch_id}"
+        rows.write.mode("overwrite").parquet(to)
+        for old in written[:]:
+            if old != to:
+                remove(spark, old)
+                written.remove(old)
+        written.append(to) if to not in written else None
+
+    q = stream.writeStream.foreachBatch(write).outputMode(mode).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
     q.awaitTermination()
-    return stream.sparkSession.table(name)
+    return spark.read.schema(stream.schema).parquet(written[-1]) if written else spark.createDataFrame([], stream.schema)
 
 
 def run_to_parquet(stream: DataFrame, path: str, checkpoint: str) -> DataFrame:
@@ -63,27 +78,72 @@ def run_to_parquet(stream: DataFrame, path: str, checkpoint: str) -> DataFrame:
 
 
 class WarmStartALS:
-    """Decomposes the array seen so far at each batch, from the factors of the batch before; new indices start as init says."""
-
-    def __init__(self, spec: TensorSpec, rank: int, sweeps: int = 2, method: str = "auto"):
-        self.spec, self.rank, self.sweeps, self.method = spec, rank, sweeps, method
-        self.seen: SparseTensor | None = None
-        self.model = None
-        self.fits: list[float] = []
+    """Decomposes the array seen so far at each batch, from the factors of the batch before; new indices start as init says.
+
+    The array, the model and its fit are written by batch below `folder`, those of the batch before are read back and then removed. So
+    plans do not grow, a batch that is run again replaces its own files, and another driver goes on where the last one stopped.
+    """
+
+    def __init__(self, spec: TensorSpec, rank: int, sweeps: int = 2, method: str = "auto", folder: str | None = None):
+        self.spec, self.rank, self.sweeps, self.method, self.folder = spec, rank, sweeps, method, folder
+        self.spark: SparkSession | None = None
+
+    def _at(self, batch_id: int) -> str:
+        return f"{self.folder}/batch={batch_id}"
+
+    def _ready(self, spark: SparkSession) -> None:
+        self.spark = spark
+        self.folder = self.folder or new_path(spark, "warm-start")
+
+    def before(self, batch_id: int | None = None) -> int | None:
+        """The last batch that is kept, of those before batch_id."""
+        done = self.fits_frame()
+        if done is None:
+            return None
+        return done.where(F.lit(True) if batch_id is None else F.col("batch") < batch_id).agg(F.max("batch")).first()[0]
+
+    def fits_frame(self) -> DataFrame | None:
+        """batch and fit of each batch that had cells."""
+        if self.folder is None or not exists(self.spark, f"{self.folder}/fits"):
+            return None
+        return self.spark.read.schema("fit double, batch bigint").option("basePath", f"{self.folder}/fits").parquet(f"{self.folder}/fits")
+
+    @property
+    def fits(self) -> list[float]:
+        done = self.fits_frame()
+        return [] if done is None else [r["fit"] for r in done.orderBy("batch").collect()]
+
+    @property
+    def seen(self) -> SparseTensor | None:
+        last = self.before()
+        return None if last is None else SparseTensor(self.spark.read.parquet(f"{self._at(last)}/cells"), self.spec)
+
+    @property
+    def model(self) -> CPModel | None:
+        last = self.before()
+        return None if last is None else CPModel.load(self.spark, f"{self._at(last)}/model")
 
     def __call__(self, cells: DataFrame, batch_id: int) -> None:
         from cellweave.operators.als import initial_factors
 
+        self._ready(cells.sparkSession)
         part = SparseTensor(cells.select(*self.spec.index_cols, "x"), self.spec).coalesced()
-        self.seen = part if self.seen is None else self.seen.add(part)
-        self.seen = self.seen.like(self.seen.df.persist())
-        if self.seen.df.isEmpty():
+        last, here = self.before(batch_id), self._at(batch_id)
+        if last is not None:
+            part = SparseTensor(self.spark.read.parquet(f"{self._at(last)}/cells"), self.spec).add(part)
+        part.df.write.mode("overwrite").parquet(f"{here}/cells")
+        seen = SparseTensor(self.spark.read.parquet(f"{here}/cells"), self.spec)
+        if seen.df.isEmpty():
             return
-        start = initial_factors(self.seen, self.rank)
-        if self.model is not None:
-            start = [new.join(old.select("idx", *[F.col(f"a{r}").alias(f"o{r}") for r in range(self.rank)]), "idx", "left").select("idx", *[F.coalesce(f"o{r}", f"a{r}").alias(f"a{r}") for r in range(self.rank)]) for new, old in zip(start, self.model.factors)]
-        self.model = cp_als(self.seen, self.rank, max_iter=self.sweeps, method=self.method, factors=start, cache="none")
-        self.fits.append(self.model.fit)
+        start = initial_factors(seen, self.rank)
+        if last is not None:
+            known = CPModel.load(self.spark, f"{self._at(last)}/model").factors
+            start = [new.join(old.select("idx", *[F.col(f"a{r}").alias(f"o{r}") for r in range(self.rank)]), "idx", "left").select("idx", *[F.coalesce(f"o{r}", f"a{r}").alias(f"a{r}") for r in range(self.rank)]) for new, old in zip(start, known)]
+        model = cp_als(seen, self.rank, max_iter=self.sweeps, method=self.method, factors=start, cache="none")
+        model.save(f"{here}/model")
+        self.spark.createDataFrame([(float(model.fit),)], "fit double").coalesce(1).write.mode("overwrite").parquet(f"{self.folder}/fits/batch={batch_id}")
+        if last is not None:
+            remove(self.spark, self._at(last))
 
 
 def warm_start(stream_cells: DataFrame, als: WarmStartALS, checkpoint: str) -> WarmStartALS:

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 import reference_cp as ref
 from cellweave.functions import encode, kernels
 from cellweave.operators import linalg, mttkrp, row_queue, unfolding
-from cellweave.operators.als import cp_als, initial_factors, should_stop
+from cellweave.operators.als import Sweeper, cp_als, initial_factors, should_stop
 from cellweave.operators.model import CPModel, congruence, fit
 from cellweave.plans import cost, planner, sqlapi
 from cellweave.plans.metrics import count_exchanges, tensor_exchanges
@@ -107,10 +107,45 @@ def test_exchanges(spark):
     fused = row_queue.queue_init(st, f, 0, partitions=4).swap()
     assert count_exchanges(row_queue.queue_reduce(fused)) == 0
     assert tensor_exchanges(row_queue.mttkrp_queue(fused, f[0], 1)[0]) == 1
-    old = spark.conf.get("spark.sql.requireAllClusterKeysForCoPartition")
-    spark.conf.set("spark.sql.requireAllClusterKeysForCoPartition", "false")
-    assert tensor_exchanges(mttkrp.mttkrp_unfold(st, f, 0, 4, component=0)) == 4
-    spark.conf.set("spark.sql.requireAllClusterKeysForCoPartition", old)
+    for n in range(3):  # under the session's own settings, from the kernel that cp_als calls
+        assert tensor_exchanges(Sweeper(st, f, "unfold").kernel(n)) == 4
+
+
+def test_queue_lives_over_sweeps(spark, monkeypatch):
+    """One start for all sweeps, and plans that stay as long however many sweeps there were; none of the files that the queue is cut to is left."""
+    from cellweave.operators import als
+
+    st = wl.planted(spark, (6, 5, 4))
+    truth = [h["fit"] for h in cp_als(st, 2, max_iter=5, method="coo").history]
+    starts, sizes = [], []
+    init, reduce = als.queue_init, als.queue_reduce
+    monkeypatch.setattr(als, "queue_init", lambda *a: starts.append(1) or init(*a))
+    monkeypatch.setattr(als, "queue_reduce", lambda q: sizes.append(len(q.df._jdf.queryExecution().optimizedPlan().toString())) or reduce(q))
+    for method in ("queue", "fused"):
+        starts.clear(), sizes.clear()
+        assert [h["fit"] for h in cp_als(st, 2, max_iter=5, method=method, partitions=3).history] == pytest.approx(truth, abs=1e-8)
+        assert len(starts) == 1 and max(sizes[-3:]) < 1.2 * max(sizes[3:6]), sizes
+    assert not [t.name for t in spark.catalog.listTables() if t.name.startswith("cellweave_queue")]
+
+
+def test_hot_indices_are_spread(spark):
+    """An index with half of all cells, and a mode of two indices: no task of a fused queue gets more than about twice its share, and results stay."""
+    rows_ = [(0 if k % 2 else k, k % 997, k % 2, float(k % 7 + 1)) for k in range(4000)]
+    st = cells(spark, rows_, extents=(4000, 997, 2))
+    f = initial_factors(st, 2)
+    hot = row_queue.hot_indices(st, 8)
+    q = row_queue.queue_init(st, f, 0, partitions=8, hot=hot)
+    for n in (0, 1, 2):
+        if n:
+            q = row_queue.queue_advance(q, f[n - 1], n)
+        sizes = [r["count"] for r in q.df.groupBy(F.spark_partition_id().alias("p")).count().collect()]
+        assert max(sizes) <= 2.2 * len(rows_) / 8, (n, sizes)
+        want = rows(mttkrp.mttkrp_coo(st, f, n))
+        got = rows(row_queue.queue_reduce(q))
+        assert got.keys() == want.keys() and all(np.allclose(got[k], want[k]) for k in want)
+    truth = [h["fit"] for h in cp_als(st, 2, max_iter=2, method="coo").history]
+    assert [h["fit"] for h in cp_als(st, 2, max_iter=2, method="fused", partitions=4, spread=True, cut_every=1).history] == pytest.approx(truth, abs=1e-8)
+    assert [h["fit"] for h in cp_als(st, 2, max_iter=2, method="plan").history] == pytest.approx(truth, abs=1e-8)
 
 
 @pytest.mark.parametrize("method", ["coo", "auto", "queue", "fused", "unfold"])
@@ -120,7 +155,7 @@ def test_als_is_the_reference(spark, method):
     for r in st.df.collect():
         x[r["i0"], r["i1"], r["i2"]] = r["x"]
     factors, history = ref.als(x, 2, 3)
-    model = cp_als(st, 2, max_iter=3, method=method, partitions=3, refill_every=2)
+    model = cp_als(st, 2, max_iter=3, method=method, partitions=3, cut_every=2)
     assert np.allclose(model.lam, history[-1][0], rtol=1e-8)
     assert [h["fit"] for h in model.history] == pytest.approx([h[1] for h in history], abs=1e-8)
     for m, f in enumerate(model.factors):
@@ -218,7 +253,7 @@ def test_grams(spark):
     gs = [g + k for k in range(4)]
     q = linalg.GramQueue(gs[1:])
     assert np.array_equal(q.product(), gs[1] * gs[2] * gs[3])
-    q.advance(g * 2)
+    q.updated(g * 2)
     assert np.array_equal(q.product(), gs[2] * gs[3] * (g * 2))
     s = linalg.GramPrefixSuffix(gs)
     assert np.array_equal(s.product(0), gs[1] * gs[2] * gs[3])
@@ -262,7 +297,8 @@ def test_costs_and_plans():
     assert planner.choose(3, 2, 10**9, (1000, 1000, 1000), 1 << 40).method == "auto"
     assert planner.choose(3, 2, 10**9, (10**8,) * 3, 1 << 40).method == "fused"
     assert planner.choose(3, 2, 10**12, (10**8,) * 3, 1 << 40).method == "coo"
-    assert planner.choose(4, 2, 10**9, (10**8, 5, 10**8, 10**8), 1 << 40).method == "auto"
+    few = planner.choose(4, 2, 10**9, (10**8, 5, 10**8, 10**8), 1 << 40)
+    assert few.method == "fused" and few.spread and not planner.choose(3, 2, 10**9, (10**8,) * 3, 1 << 40).spread
 
 
 def test_layouts(spark):
@@ -277,5 +313,5 @@ def test_stream_equals_batch(spark, tmp_path):
     ev = wl.events(spark, "/root/testdata/sf0.001")
     types = wl.event_types(ev)
     spark.read.parquet("/root/testdata/sf0.001/events.parquet").repartition(3, F.expr("event_id % 5")).write.parquet(str(tmp_path / "e"))
-    live = ts.run_to_table(ts.cells_of(ts.event_stream(spark, str(tmp_path / "e")), types), "live", str(tmp_path / "c"))
+    live = ts.run_to_table(ts.cells_of(ts.event_stream(spark, str(tmp_path / "e")), types), str(tmp_path / "live"), str(tmp_path / "c"))
     assert sorted(map(tuple, live.collect())) == sorted(map(tuple, ts.cells_of(ev, types).collect()))
