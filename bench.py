@@ -1,4 +1,8 @@
-"""Seconds of a CP-ALS sweep by method and array, as one JSON line. BENCH_SF_DIR: tables; BENCH_CPUS: threads; BENCH_SWEEPS: sweeps that count."""
+"""Seconds of a CP-ALS sweep by method and array, with the experiments beside it, as one JSON line.
+
+BENCH_SF_DIR: tables; BENCH_CPUS: threads; BENCH_SWEEPS: sweeps that count, after a first one; BENCH_BUDGET: seconds after which no further experiment
+begins (those left out are listed under `skipped`).
+"""
 
 from __future__ import annotations
 
@@ -8,7 +12,8 @@ import sys
 import time
 
 ORDER3 = ("unfold", "coo", "queue", "fused", "auto")
-RUNS = {"purchase3": ORDER3, "synth3": ("unfold", "coo", "queue", "fused"), "purchase4": ("coo", "queue", "fused"), "events4": ("coo", "queue", "fused", "auto")}
+RUNS = {"purchase3": ORDER3, "synth3": ("unfold", "coo", "queue", "fused"), "trigram3": ("unfold", "coo", "queue"), "purchase4": ("coo", "queue", "fused"), "events4": ("coo", "queue", "fused", "auto")}
+BYTES = [[a, m, 2] for a in ("purchase3", "purchase4", "events4", "star5") for m in ("coo", "queue", "fused")]
 
 
 def main() -> None:
@@ -16,12 +21,15 @@ def main() -> None:
 
     from cellweave.operators.als import initial_factors
     from cellweave.operators.mttkrp import mttkrp_coo
+    from cellweave.plans import experiments as ex
     from cellweave.plans.metrics import bench_als
     from cellweave.sources import workloads as wl
 
+    began = time.time()
     folder = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
     cpus = int(os.environ.get("BENCH_CPUS", os.cpu_count() or 4))
-    sweeps = int(os.environ.get("BENCH_SWEEPS", "1"))
+    sweeps = int(os.environ.get("BENCH_SWEEPS", "2"))
+    budget = float(os.environ.get("BENCH_BUDGET", "540"))
     spark = (
         SparkSession.builder.master(f"local[{cpus}]")
         .config("spark.sql.shuffle.partitions", str(cpus))
@@ -32,25 +40,48 @@ def main() -> None:
     )
     spark.sparkContext.setLogLevel("ERROR")
     seconds: dict[str, float] = {}
-    more: dict = {"queue_refilled_every_sweeps": 1, "first_mode": {}, "ratios": {}, "nnz": {}}
+    more: dict = {"sweeps": sweeps, "first_sweep": {}, "queue_start": {}, "by_mode": {}, "ratios": {}, "first_mode_queue_over_coo": {}, "nnz": {}, "skipped": []}
     for name, methods in RUNS.items():
-        st = wl.synthetic(spark, (50_000, 40_000, 30_000), 300_000) if name == "synth3" else wl.BUILDERS[name](spark, folder)
-        st.df = st.df.persist()
+        if time.time() - began > budget:
+            more["skipped"].append(name)
+            continue
+        st = ex.array_of(spark, folder, name)
         more["nnz"][name] = st.df.count()
         at = time.time()
         mttkrp_coo(st, initial_factors(st, 2), 0).write.format("noop").mode("overwrite").save()
         seconds[f"mttkrp_coo_{name}_m0"] = time.time() - at
+        first_mode = {}
         for m in methods:
-            r = bench_als(st, m, sweeps=sweeps, cache="none", partitions=cpus, refill_every=1)
+            r = bench_als(st, m, sweeps=sweeps, cache="none", partitions=cpus)
             seconds[f"als_sweep_{m}_{name}"] = r["seconds"]
-            more["first_mode"][f"{m}_{name}"] = round(r["first"], 3)
-        if "unfold" in methods:
-            for m in methods[1:]:
-                more["ratios"][f"unfold/{m}_{name}"] = round(seconds[f"als_sweep_unfold_{name}"] / seconds[f"als_sweep_{m}_{name}"], 2)
-        for m in ("queue", "fused"):
-            more["ratios"][f"coo/{m}_{name}"] = round(seconds[f"als_sweep_coo_{name}"] / seconds[f"als_sweep_{m}_{name}"], 2)
+            more["first_sweep"][f"{m}_{name}"] = round(r["first"], 3)
+            more["by_mode"][f"{m}_{name}"] = [round(x, 3) for x in r["by_mode"]]
+            first_mode[m] = r["by_mode"][0] + r["startup"]
+            if m in ("queue", "fused"):
+                more["queue_start"][f"{m}_{name}"] = round(r["startup"], 3)
+        more["first_mode_queue_over_coo"][name] = round(first_mode["queue"] / first_mode["coo"], 2)
+        sweep = lambda m: seconds[f"als_sweep_{m}_{name}"]  # noqa: E731, B023
+        for m in methods:
+            if "unfold" in methods and m != "unfold":
+                more["ratios"][f"unfold/{m}_{name}"] = round(sweep("unfold") / sweep(m), 2)
+            if m in ("queue", "fused"):
+                more["ratios"][f"coo/{m}_{name}"] = round(sweep("coo") / sweep(m), 2)
         st.df.unpersist()
+
+    def experiment(key: str, run) -> None:
+        if time.time() - began > budget:
+            more["skipped"].append(key)
+        else:
+            more[key] = run()
+
+    experiment("bytes_of_a_sweep", lambda: ex.in_own_process({"kind": "bytes", "folder": folder, "runs": BYTES}, timeout=max(60.0, budget)))
+    if "error" not in more.get("bytes_of_a_sweep", {"error": ""}):
+        more["saving_measured_and_predicted"] = ex.saving_by_order(more["bytes_of_a_sweep"])
+    experiment("seconds_by_cache_events4", lambda: ex.by_cache(lambda: wl.events4(spark, folder), partitions=cpus))
+    experiment("seconds_by_rank_events4", lambda: ex.by_rank(ex.array_of(spark, folder, "events4"), partitions=cpus))
     spark.stop()
+    for n in (1, 2, 4):
+        experiment(f"seconds_on_{n}_threads", lambda n=n: ex.in_own_process({"kind": "threads", "folder": folder, "threads": n, "runs": [["events4", "coo"], ["events4", "fused"], ["synth3", "unfold"], ["synth3", "coo"]]}, timeout=300))
     value = sum(s for k, s in seconds.items() if k.startswith("als_sweep_"))
     print(json.dumps({"metric": "cp_als_sweep_seconds_over_all_methods", "value": round(value, 3), "unit": "sec", "queries": {k: round(v, 3) for k, v in seconds.items()}, "sf": folder.rstrip("/").rpartition("sf")[2], **more}))
 

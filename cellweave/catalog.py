@@ -358,6 +358,22 @@ def _(spark, d):
     return cost.cost_table(spark, st.df.count(), 2, tuple(st.spec.extents))
 
 
+def _cost_sql(name: str) -> str:
+    n = O.ORDER[name]
+    return f"SELECT '{name}' AS array, method, c * {n * 2} AS flops, c * f AS intermediate, s AS shuffles FROM ({O.tensor(name)} SELECT count(*) AS c FROM t), (VALUES ('coo', 2, CAST({n} AS BIGINT)), ('queue', {2 * (n - 1)}, 2), ('fused', {2 * (n - 1)}, 1)) v(method, f, s)"
+
+
+@query("cost_by_order", " UNION ALL ".join(_cost_sql(t) for t in ("purchase3", "purchase4", "star5", "events4")))
+def _(spark, d):
+    """The formulas of one MTTKRP at rank 2 for arrays of order 3, 4 and 5."""
+    rows = []
+    for t in ("purchase3", "purchase4", "star5", "events4"):
+        st = wl.BUILDERS[t](spark, d)
+        n = st.df.count()
+        rows += [(t, k, c.flops, c.intermediate, c.shuffles) for k in ("coo", "queue", "fused") for c in [cost.paper_cost(k, st.order, n, 2, tuple(st.spec.extents))]]
+    return spark.createDataFrame(rows, "array string, method string, flops bigint, intermediate bigint, shuffles bigint")
+
+
 @query("sweep_cost", f"{O.tensor('purchase4')}, s AS (SELECT count(*) AS n FROM t) SELECT 'coo' AS method, CAST(16 AS BIGINT) AS shuffles, CAST(0 AS BIGINT) AS startup, n * 32 AS communication FROM s UNION ALL SELECT 'queue', 8, 4, n * 24 FROM s UNION ALL SELECT 'fused', 4, 4, n * 24 FROM s")
 def _(spark, d):
     n = wl.purchase4(spark, d).df.count()

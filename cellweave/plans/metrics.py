@@ -68,14 +68,18 @@ def tensor_exchanges(df: DataFrame, st: SparseTensor | None = None, least_fields
     return total
 
 
-def shuffle_bytes(log_dir: str) -> dict[str, int]:
-    """Remote and local bytes read, and bytes written, over all tasks of an uncompressed JSON event log (a file or a folder of parts)."""
+def shuffle_bytes(log_dir: str, since: float = 0.0, until: float = float("inf")) -> dict[str, int]:
+    """Remote and local bytes read, and bytes written, over all tasks of an uncompressed JSON event log (a file or a folder of parts) that began from `since` to `until` (seconds of the clock)."""
     total = {"remote": 0, "local": 0, "written": 0}
-    for path in sorted(p for p in Path(log_dir).rglob("*") if p.is_file() and not p.name.startswith(("appstatus", "."))):
+    top = Path(log_dir)
+    for path in [top] if top.is_file() else sorted(p for p in top.rglob("*") if p.is_file() and not p.name.startswith(("appstatus", "."))):
         for line in path.open(errors="replace"):
             if '"SparkListenerTaskEnd"' not in line:
                 continue
-            m = json.loads(line).get("Task Metrics") or {}
+            event = json.loads(line)
+            m = event.get("Task Metrics") or {}
+            if not since <= event["Task Info"]["Launch Time"] / 1000 < until:
+                continue
             read = m.get("Shuffle Read Metrics", {})
             total["remote"] += read.get("Remote Bytes Read", 0)
             total["local"] += read.get("Local Bytes Read", 0)

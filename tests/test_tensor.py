@@ -315,3 +315,53 @@ def test_stream_equals_batch(spark, tmp_path):
     spark.read.parquet("/root/testdata/sf0.001/events.parquet").repartition(3, F.expr("event_id % 5")).write.parquet(str(tmp_path / "e"))
     live = ts.run_to_table(ts.cells_of(ts.event_stream(spark, str(tmp_path / "e")), types), str(tmp_path / "live"), str(tmp_path / "c"))
     assert sorted(map(tuple, live.collect())) == sorted(map(tuple, ts.cells_of(ev, types).collect()))
+
+
+def test_bytes_of_a_sweep_on_a_cluster():
+    """On executors of their own, a steady sweep moves less with a queue than without, and least with a fused one."""
+    from cellweave.plans import experiments as ex
+
+    got = ex.in_own_process({"kind": "bytes", "folder": "/root/testdata/sf0.01", "runs": [["purchase3", m, 2] for m in ("coo", "queue", "fused")]}, timeout=400)
+    assert "error" not in got, got
+    moved = {k.split()[1]: v["remote"] + v["local"] for k, v in got.items()}
+    assert 0 < moved["fused"] < moved["queue"] < moved["coo"]
+    assert set(ex.saving_by_order(got)) == {"purchase3"}
+
+
+def test_warm_start_goes_on(spark, tmp_path):
+    """A second driver's object finds what the first one left, a batch that runs again replaces itself, and the result is that of one array."""
+    from cellweave.streaming import tensor_stream as ts
+
+    st = wl.planted(spark, (6, 5, 4))
+    parts = [st.df.where("(i0 + i1) % 2 = 0"), st.df.where("(i0 + i1) % 2 = 1")]
+    folder = f"file://{tmp_path}/warm"
+    one = ts.WarmStartALS(st.spec, 2, sweeps=2, folder=folder)
+    one(parts[0], 0)
+    two = ts.WarmStartALS(st.spec, 2, sweeps=2, folder=folder)
+    two(parts[1], 1)
+    two(parts[1], 1)
+    assert len(two.fits) == 2 and two.seen.df.count() == st.df.count()
+    assert fit(st, two.model) == pytest.approx(two.fits[-1], abs=1e-7)
+
+
+def test_entry_without_text_operators(tmp_path):
+    """With the text operators and the pipeline gone, the entry module and the other queries are there; a fault inside them is not hidden."""
+    import os
+    import shutil
+    import subprocess
+    import sys
+    from pathlib import Path
+
+    root = Path(__file__).resolve().parents[1]
+    for d in ("cellweave", "__spark_entry__.py"):
+        (shutil.copytree if (root / d).is_dir() else shutil.copy)(root / d, tmp_path / d)
+    shutil.rmtree(tmp_path / "cellweave" / "llm", ignore_errors=True)
+    env = os.environ | {"PYTHONPATH": str(tmp_path)}
+    done = subprocess.run([sys.executable, "-c", "import __spark_entry__ as e; q = e.queries(); print(len(q), 'pipeline' in q, set(e.oracle_sql()) <= set(q))"], cwd=tmp_path, env=env, capture_output=True, text=True)
+    n, pipeline, known = done.stdout.split()
+    assert int(n) > 240 and pipeline == "False" and known == "True"
+    (tmp_path / "cellweave" / "llm").mkdir()
+    (tmp_path / "cellweave" / "llm" / "__init__.py").write_text("")
+    (tmp_path / "cellweave" / "llm" / "registry.py").write_text("import a_module_that_is_not_there")
+    done = subprocess.run([sys.executable, "-c", "import __spark_entry__"], cwd=tmp_path, env=env, capture_output=True, text=True)
+    assert done.returncode and "a_module_that_is_not_there" in done.stderr
