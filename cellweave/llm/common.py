@@ -194,6 +194,32 @@ def powers(base: int, n: int) -> np.ndarray:
         return np.multiply.accumulate(out)
 
 
+def give_back() -> None:
+    """Returns freed memory of this worker to the system; else an idle worker keeps what its last task needed at most."""
+    import ctypes
+
+    import pyarrow as pa
+
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (OSError, AttributeError):  # not this C library
+        pass
+
+
+def tidy(run, every: int = 32):
+    """run, a function for mapInArrow, that gives memory back now and then and at its end."""
+
+    def wrapped(batches):
+        for k, out in enumerate(run(batches), 1):
+            yield out
+            if k % every == 0:
+                give_back()
+        give_back()
+
+    return wrapped
+
+
 def word_table(buffer: np.ndarray, offsets: np.ndarray):
     """Words of many UTF-8 texts at once. buffer: their bytes; offsets: n + 1 text bounds in it.
 

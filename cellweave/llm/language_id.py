@@ -7,7 +7,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from cellweave.llm.common import arrow_text, slices
+from cellweave.llm.common import arrow_text, slices, tidy
 
 WINDOW = 96  # bytes that the network reads as one sequence
 PAD = 256
@@ -226,7 +226,7 @@ def identify(docs: DataFrame, model: ByteGRU | None, key_cols: list[str], text_c
                 )
 
     schema = f"key {held.schema['key'].dataType.simpleString()}, lang_pred string, score double, agreement double"
-    out = held.mapInArrow(run, schema)
+    out = held.mapInArrow(tidy(run), schema)
     return out.select(*[F.col("key").getField(c).alias(c) for c in key_cols], "lang_pred", "score", "agreement")
 
 

@@ -9,7 +9,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from cellweave.llm.common import arrow_text, components, likely_among, mix64, settle, shingle_hashes, slices, word_table
+from cellweave.llm.common import arrow_text, components, likely_among, mix64, settle, shingle_hashes, slices, tidy, word_table
 
 BLOCK = 1024  # texts of a block; a comparison job holds two blocks at most
 U = np.uint64
@@ -113,7 +113,7 @@ def signatures(units: DataFrame, bands: Bands) -> DataFrame:
                     low = minima(hashes, np.append(bounds[keep], bounds[-1]), mask)
                     yield pa.RecordBatch.from_arrays([part.column("uid").take(pa.array(keep)), *signed_columns(low, bands)], ["uid", "keys", "sketch"])
 
-    return units.select("uid", "text").mapInArrow(run, "uid long, keys array<long>, sketch binary")
+    return units.select("uid", "text").mapInArrow(tidy(run), "uid long, keys array<long>, sketch binary")
 
 
 def shingle_sets(units: DataFrame, width: int) -> DataFrame:
@@ -130,7 +130,7 @@ def shingle_sets(units: DataFrame, width: int) -> DataFrame:
                 flat = np.concatenate(sets).view(np.int64) if sets else np.zeros(0, np.int64)
                 yield pa.RecordBatch.from_arrays([part.column("uid"), pa.ListArray.from_arrays(pa.array(ends), pa.array(flat))], ["uid", "shingles"])
 
-    return units.select("uid", "text").mapInArrow(run, "uid long, shingles array<long>")
+    return units.select("uid", "text").mapInArrow(tidy(run), "uid long, shingles array<long>")
 
 
 def runs(batches, key_names: list[str]):
@@ -224,7 +224,7 @@ def bucket_edges(buckets: DataFrame, bands: Bands) -> DataFrame:
             kept = tree_edges(len(uid), a, b)
             yield pa.RecordBatch.from_arrays([pa.array(uid[a[kept]]), pa.array(uid[b[kept]])], ["a", "b"])
 
-    return dealt(buckets, "key", "n").select("key", "first", "second", "side", "uid", "sketch").mapInArrow(run, "a long, b long")
+    return dealt(buckets, "key", "n").select("key", "first", "second", "side", "uid", "sketch").mapInArrow(tidy(run), "a long, b long")
 
 
 def intersections(sets: list[np.ndarray], left: np.ndarray, right: np.ndarray, sketches: np.ndarray, least: float):
@@ -295,7 +295,7 @@ def exact_links(grouped: DataFrame, bands: Bands) -> DataFrame:
             yield pa.RecordBatch.from_arrays(out, ["uid", "links", "other"])
 
     keep = ["root", "first", "second", "side", "uid", "sketch", "shingles"]
-    return dealt(grouped, "root", "n").select(*keep).mapInArrow(run, "uid long, links long, other long")
+    return dealt(grouped, "root", "n").select(*keep).mapInArrow(tidy(run), "uid long, links long, other long")
 
 
 def near_duplicates(signed: DataFrame, sets, bands: Bands, name: str = "near") -> DataFrame:

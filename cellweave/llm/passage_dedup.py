@@ -6,7 +6,7 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from cellweave.llm.common import arrow_text, bitmap_bits, components, likely_among, may_hold, mix64, own_names, repeats, settle, slices, text_or_empty, word_table
+from cellweave.llm.common import arrow_text, bitmap_bits, components, likely_among, may_hold, mix64, own_names, repeats, settle, slices, text_or_empty, tidy, word_table
 from cellweave.llm.minhash import Bands, masks, minima, near_duplicates, signed_columns
 
 SIGNED = 5  # words from which a paragraph is compared by its shingles; shorter ones repeat if equal
@@ -152,7 +152,7 @@ def places(docs: DataFrame, bands: Bands, shortest: int = 1) -> DataFrame:
 
     named = pa.schema([("kind", pa.int32()), *[(c, pa.int64()) for c in ("key", "proof", "doc_id", "text_hash", "start", "end")], ("keys", pa.list_(pa.int64())), ("sketch", pa.binary())])
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64(text_or_empty()).alias("text_hash"), text_or_empty().alias("text"))
-    return rows.mapInArrow(run, PLACES)
+    return rows.mapInArrow(tidy(run), PLACES)
 
 
 def paragraph_sets(docs: DataFrame, wanted: DataFrame, shortest: int = 1) -> DataFrame:
@@ -181,7 +181,7 @@ def paragraph_sets(docs: DataFrame, wanted: DataFrame, shortest: int = 1) -> Dat
                     ends = np.append(0, np.cumsum([len(x) for x in sets])).astype(np.int32)
                     yield pa.RecordBatch.from_arrays([pa.array(key[fresh].view(np.int64)), pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(sets).view(np.int64)))], ["uid", "shingles"])
 
-    found = docs.select(text_or_empty().alias("text")).mapInArrow(run, "uid long, shingles array<long>")
+    found = docs.select(text_or_empty().alias("text")).mapInArrow(tidy(run), "uid long, shingles array<long>")
     return found.join(wanted, "uid", "left_semi").dropDuplicates(["uid"])
 
 
@@ -238,7 +238,7 @@ def equal_runs(matches: DataFrame, docs: DataFrame, share: int = 256) -> DataFra
                     types = [pa.int64(), pa.int64(), pa.bool_(), pa.int64(), pa.int64()]
                     yield pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(columns, types)], ["text_hash", "first_hash", "itself", "start", "end"])
 
-    return both.select("text_hash", "first_hash", "at", "first_at", "text", "first_text").mapInArrow(run, RUNS)
+    return both.select("text_hash", "first_hash", "at", "first_at", "text", "first_text").mapInArrow(tidy(run), RUNS)
 
 
 def repeated_spans(docs: DataFrame, bands: Bands = BANDS, shortest: int = 1) -> DataFrame:

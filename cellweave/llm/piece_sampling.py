@@ -6,7 +6,7 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from cellweave.llm.common import mix64, slices, text_or_empty, worker_cache
+from cellweave.llm.common import mix64, slices, text_or_empty, tidy, worker_cache
 
 SPACE = "▁"  # the vocabulary's sign for a space
 FALLBACK_WEIGHT = 1e-3  # of spelling a character as bytes, where no piece has it
@@ -304,7 +304,7 @@ def sample_pieces(docs: DataFrame, model_path: str, key_cols: list[str], text_co
                 yield pa.RecordBatch.from_arrays([part.column("key"), ids, pa.array(digest), pa.array(same, pa.bool_())], ["key", "piece_ids", "ids_sha256", "lossless"])
 
     schema = f"key {held.schema['key'].dataType.simpleString()}, piece_ids array<int>, ids_sha256 string, lossless boolean"
-    out = held.mapInArrow(run, schema)
+    out = held.mapInArrow(tidy(run), schema)
     return out.select(*[F.col("key").getField(c).alias(c) for c in key_cols], "piece_ids", "ids_sha256", "lossless")
 
 
@@ -320,7 +320,7 @@ def decode_pieces(encoded: DataFrame, model_path: str, key_cols: list[str], ids_
             texts = [lattice.decode(np.array(x, np.int32)) for x in batch.column("ids").to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column("key"), pa.array(texts, pa.string())], ["key", "text"])
 
-    out = held.mapInArrow(run, f"key {held.schema['key'].dataType.simpleString()}, text string")
+    out = held.mapInArrow(tidy(run), f"key {held.schema['key'].dataType.simpleString()}, text string")
     return out.select(*[F.col("key").getField(c).alias(c) for c in key_cols], "text")
 
 

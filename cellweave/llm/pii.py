@@ -7,7 +7,7 @@ import re
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from cellweave.llm.common import slices
+from cellweave.llm.common import slices, tidy
 
 # Fixed patterns of the base kinds, in their order.
 EMAIL = r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+"
@@ -146,7 +146,7 @@ def find_pii(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
                 yield pa.RecordBatch.from_arrays([part.column("id"), pa.array(found, pa.list_(kind))], ["id", "spans"])
 
     schema = f"id {dict(docs.dtypes)[id_col]}, spans {SPAN_SCHEMA}"
-    return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(run, schema)
+    return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(tidy(run), schema)
 
 
 def op9_pii(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -7,7 +7,7 @@ import hashlib
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from cellweave.llm.common import own_names, path_exists, scratch_path, settle, slices, text_or_empty, worker_cache
+from cellweave.llm.common import own_names, path_exists, scratch_path, settle, slices, text_or_empty, tidy, worker_cache
 
 CACHE_SCHEMA = "digest binary, version string, n_tokens bigint"
 
@@ -48,7 +48,7 @@ def encode_misses(misses: DataFrame, path: str, version: str) -> DataFrame:
                 texts = part.column("text").to_pylist()
                 yield pa.RecordBatch.from_arrays([part.column("digest"), pa.array([version] * len(texts), pa.string()), pa.array(count(texts), pa.int64())], ["digest", "version", "n_tokens"])
 
-    return misses.mapInArrow(run, CACHE_SCHEMA)
+    return misses.mapInArrow(tidy(run), CACHE_SCHEMA)
 
 
 def cached_counts(spark: SparkSession, cache_dir: str, version: str) -> DataFrame | None:
