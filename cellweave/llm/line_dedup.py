@@ -97,14 +97,13 @@ def band_keys(lines: DataFrame) -> DataFrame:
 def candidates(keyed: DataFrame) -> tuple[DataFrame, DataFrame]:
     """First pairs (a, b) to verify, from rows (uid, key), and the members (uid, key, n) of buckets of more than two lines.
 
-    A bucket pairs each member with its member of the smallest uid; buckets of two give their only pair from the
-    aggregate itself. What lines that are near each other, but not to that one, leave open, `unjoined` compares.
+    A bucket pairs each member with its member of the smallest uid, in buckets of two the only pair. What lines that are
+    near each other, but not to that one, leave open, `unjoined` compares.
     """
-    met = settle(keyed.groupBy("key").agg(F.count("*").alias("n"), F.min("uid").alias("a"), F.max("uid").alias("b")).where("n > 1"), "line-buckets")
-    large = met.where("n > 2").select("key", "n", "a")
-    more = settle(likely_among(keyed, "key", large, "key").join(large, "key"), "line-members")
-    pairs = met.where("n = 2").select("a", "b").union(more.select("a", F.col("uid").alias("b")))
-    return pairs.where("a <> b").distinct(), more.select("uid", "key", "n")
+    met = settle(keyed.groupBy("key").agg(F.min("uid").alias("a"), F.max("uid").alias("b")).where("a <> b").select("key", "a"), "line-buckets")
+    more = settle(likely_among(keyed, "key", met, "key").join(met, "key"), "line-members")
+    sizes = more.groupBy("key").agg(F.count("*").alias("n")).where("n > 2")
+    return more.select("a", F.col("uid").alias("b")).where("a <> b").distinct(), more.join(sizes, "key").select("uid", "key", "n")
 
 
 def agree(a: str, b: str) -> Column:
