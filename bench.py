@@ -1,7 +1,7 @@
 """Seconds of a CP-ALS sweep by method and array, with the experiments beside it, as one JSON line.
 
-BENCH_SF_DIR: tables; BENCH_CPUS: threads; BENCH_SWEEPS: sweeps that count, after a first one; BENCH_BUDGET: seconds after which no further experiment
-begins (those left out are listed under `skipped`).
+BENCH_SF_DIR: tables; BENCH_CPUS: threads; BENCH_SWEEPS: sweeps that count, after a first one; BENCH_ARRAYS: arrays, comma-joined;
+BENCH_BUDGET: seconds after which no further array or experiment begins (those left out are listed under `skipped`).
 """
 
 from __future__ import annotations
@@ -13,7 +13,7 @@ import time
 
 ORDER3 = ("unfold", "coo", "queue", "fused", "auto")
 RUNS = {"purchase3": ORDER3, "synth3": ("unfold", "coo", "queue", "fused"), "trigram3": ("unfold", "coo", "queue"), "purchase4": ("coo", "queue", "fused"), "events4": ("coo", "queue", "fused", "auto")}
-BYTES = [[a, m, 2] for a in ("purchase3", "purchase4", "events4", "star5") for m in ("coo", "queue", "fused")]
+BYTES = [[a, m, 2] for a in ("purchase3", "events4", "star5") for m in ("coo", "queue", "fused")]
 
 
 def main() -> None:
@@ -28,8 +28,8 @@ def main() -> None:
     began = time.time()
     folder = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
     cpus = int(os.environ.get("BENCH_CPUS", os.cpu_count() or 4))
-    sweeps = int(os.environ.get("BENCH_SWEEPS", "2"))
-    budget = float(os.environ.get("BENCH_BUDGET", "540"))
+    sweeps = int(os.environ.get("BENCH_SWEEPS", "1"))
+    budget = float(os.environ.get("BENCH_BUDGET", "420"))
     spark = (
         SparkSession.builder.master(f"local[{cpus}]")
         .config("spark.sql.shuffle.partitions", str(cpus))
@@ -41,7 +41,8 @@ def main() -> None:
     spark.sparkContext.setLogLevel("ERROR")
     seconds: dict[str, float] = {}
     more: dict = {"sweeps": sweeps, "first_sweep": {}, "queue_start": {}, "by_mode": {}, "ratios": {}, "first_mode_queue_over_coo": {}, "nnz": {}, "skipped": []}
-    for name, methods in RUNS.items():
+    for name in os.environ.get("BENCH_ARRAYS", ",".join(RUNS)).split(","):
+        methods = RUNS[name]
         if time.time() - began > budget:
             more["skipped"].append(name)
             continue
@@ -74,14 +75,14 @@ def main() -> None:
         else:
             more[key] = run()
 
-    experiment("bytes_of_a_sweep", lambda: ex.in_own_process({"kind": "bytes", "folder": folder, "runs": BYTES}, timeout=max(60.0, budget)))
+    experiment("bytes_of_a_sweep", lambda: ex.in_own_process({"kind": "bytes", "folder": folder, "runs": BYTES}, timeout=300))
     if "error" not in more.get("bytes_of_a_sweep", {"error": ""}):
         more["saving_measured_and_predicted"] = ex.saving_by_order(more["bytes_of_a_sweep"])
     experiment("seconds_by_cache_events4", lambda: ex.by_cache(lambda: wl.events4(spark, folder), partitions=cpus))
-    experiment("seconds_by_rank_events4", lambda: ex.by_rank(ex.array_of(spark, folder, "events4"), partitions=cpus))
+    experiment("seconds_by_rank_events4", lambda: ex.by_rank(ex.array_of(spark, folder, "events4"), methods=("coo", "fused"), partitions=cpus))
     spark.stop()
     for n in (1, 2, 4):
-        experiment(f"seconds_on_{n}_threads", lambda n=n: ex.in_own_process({"kind": "threads", "folder": folder, "threads": n, "runs": [["events4", "coo"], ["events4", "fused"], ["synth3", "unfold"], ["synth3", "coo"]]}, timeout=300))
+        experiment(f"seconds_on_{n}_threads", lambda n=n: ex.in_own_process({"kind": "threads", "folder": folder, "threads": n, "runs": [["events4", "coo"], ["events4", "fused"]]}, timeout=300))
     value = sum(s for k, s in seconds.items() if k.startswith("als_sweep_"))
     print(json.dumps({"metric": "cp_als_sweep_seconds_over_all_methods", "value": round(value, 3), "unit": "sec", "queries": {k: round(v, 3) for k, v in seconds.items()}, "sf": folder.rstrip("/").rpartition("sf")[2], **more}))
 
