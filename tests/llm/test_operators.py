@@ -223,6 +223,26 @@ def test_line_dedup_compares_all_of_large_buckets(spark, monkeypatch):
     assert got == {i: u for i, u in enumerate(up) if u != i}
 
 
+def test_line_dedup_bounds_pairs_of_large_buckets(spark, monkeypatch):
+    """In a bucket of lines that share much but seldom enough, every pair alike is proposed, once, and few others are; sketches let nearly all pass."""
+    monkeypatch.setattr(line_dedup, "BLOCK", 50)
+    r, lines = random.Random(44), []
+    own = prose(60, 7700).split()
+    for k in range(120):
+        w = list(own)
+        for _ in range(r.choice((1, 3, 4, 5))):
+            w[r.randrange(60)] = prose(1, 9000 + r.randrange(1000))[::-1]
+        lines.append(" ".join(w))
+    lines = sorted(set(lines))
+    rows = spark.createDataFrame(list(enumerate(lines)), "uid long, line string")
+    crowd = rows.select("uid", F.explode(F.array(*[F.lit(k).cast("long") for k in (7, 8)])).alias("key"), F.col("uid").alias("root"), F.lit(len(lines)).cast("long").alias("size"))
+    got = [(x["a"], x["b"]) for x in line_dedup.unjoined(crowd, line_dedup.mapped(crowd, rows)).collect()]
+    sets = [{x[i : i + 10] for i in range(len(x) - 9)} for x in lines]
+    like = {(a, b): len(sets[a] & sets[b]) / len(sets[a] | sets[b]) for b in range(len(lines)) for a in range(b)}
+    assert len(got) == len(set(got)) and {p for p, j in like.items() if j >= 0.8} <= set(got)
+    assert min(like[p] for p in got) > 0.7 and len(got) < 0.5 * sum(j > 0.4 for j in like.values())
+
+
 def test_line_dedup_of_long_tokens_and_repeats(spark):
     """Pairs of similarity 0.8 and a little more: lines of one unbroken token, of three, and lines that repeat few shingles."""
     r, pairs = random.Random(21), []
