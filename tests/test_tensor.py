@@ -365,3 +365,22 @@ def test_entry_without_text_operators(tmp_path):
     (tmp_path / "cellweave" / "llm" / "registry.py").write_text("import a_module_that_is_not_there")
     done = subprocess.run([sys.executable, "-c", "import __spark_entry__"], cwd=tmp_path, env=env, capture_output=True, text=True)
     assert done.returncode and "a_module_that_is_not_there" in done.stderr
+
+
+@pytest.mark.parametrize("name", ["khatri_rao_brand3", "kronecker_brand3", "hadamard_rows", "factor_as_map", "udf_dot", "udtf_elements"])
+def test_queries_read_given_tables(spark, name):
+    """Spark scans a given table for them, and they match their SQL."""
+    import duckdb
+
+    from cellweave import catalog
+
+    folder = "/root/testdata/sf0.001"
+    df = catalog.QUERIES[name](spark, folder)
+    assert "FileScan parquet" in df._jdf.queryExecution().toString()
+    con = duckdb.connect()
+    for t in ("customer", "part", "supplier", "orders", "lineitem"):
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{folder}/{t}.parquet'")
+    order = lambda rows: sorted(tuple((v is None, v) for v in r) for r in rows)
+    want = con.execute(catalog.SQL[name])
+    assert [c[0] for c in want.description] == df.columns
+    assert order(map(tuple, df.collect())) == order(want.fetchall())
