@@ -243,6 +243,38 @@ def test_line_dedup_bounds_pairs_of_large_buckets(spark, monkeypatch):
     assert min(like[p] for p in got) > 0.7 and len(got) < 0.5 * sum(j > 0.4 for j in like.values())
 
 
+def test_line_dedup_signs_all_shingles(spark, monkeypatch):
+    """Minimum hashes are over every shingle of a line of any length, however many a generated row holds, and signing has no second pass for some lines."""
+    rows = spark.createDataFrame([(k, prose(n, 60 + k)) for k, n in enumerate((2, 3, 20, 60, 200))] + [(9, "ab" * 200)], "uid long, line string").where(F.length("line") >= 10)
+    each = rows.select("uid", F.explode(line_dedup.shingles(F.col("line"))).alias("h"))
+    with line_dedup.unchecked(spark):
+        want = {(x["uid"], x["m"]) for x in each.groupBy("uid").agg(F.min(F.shiftright(F.col("h") * F.lit(random.Random(4).getrandbits(62) | 1), 32)).alias("m")).collect()}
+    for step in (2, 7, 8):
+        monkeypatch.setattr(line_dedup, "STEP", step)
+        assert {(x["uid"], x["m0"]) for x in line_dedup.signatures(rows).collect()} == want
+    assert sorted(x["uid"] for x in line_dedup.band_keys(rows).collect()) == sorted(u for u, _ in want)
+
+
+def test_line_dedup_shuffles_few_texts(spark):
+    """Lines are sifted by the bitmap before the join that shuffles them, and the query's last join carries no texts."""
+
+    def join_of(df):
+        node = df._jdf.queryExecution().optimizedPlan()
+        while node.nodeName() != "Join":
+            node = node.children().head()
+        return node
+
+    docs = table(spark, [(1, "a line that is here twice\nx", "en", "a"), (2, "a line that is here twice", "en", "a")])
+    lines = line_dedup.lines_of(docs)
+    assert "_word" not in join_of(line_dedup.texts_of(line_dedup.ends_of(lines.select(F.col("uid").alias("a"), F.col("uid").alias("b"))), lines)).condition().toString()
+    folder = scratch_path(spark, "docs")
+    docs.write.parquet(f"{folder}/documents.parquet")
+    out = line_dedup.op4_line_dedup(spark, folder)
+    held = join_of(out).left().output().mkString(",")
+    assert "n_lines" in held and "text" not in held
+    assert sorted(map(tuple, out.collect())) == [(1, 2, 0, ""), (2, 1, 1, "0:1:0")]
+
+
 def test_line_dedup_of_long_tokens_and_repeats(spark):
     """Pairs of similarity 0.8 and a little more: lines of one unbroken token, of three, and lines that repeat few shingles."""
     r, pairs = random.Random(21), []
