@@ -80,7 +80,7 @@ def run_to_parquet(stream: DataFrame, path: str, checkpoint: str) -> DataFrame:
 class WarmStartALS:
     """Decomposes the array seen so far at each batch, from the factors of the batch before; new indices start as init says.
 
-    The array, the model and its fit are written by batch below `folder`, those of the batch before are read back and then removed. So
+    The array, the model and its fit are written by batch below `folder`, those of the batch before are read back, and stay until the batch after, as this one may be run again. So
     plans do not grow, a batch that is run again replaces its own files, and another driver goes on where the last one stopped.
     """
 
@@ -142,8 +142,9 @@ class WarmStartALS:
         model = cp_als(seen, self.rank, max_iter=self.sweeps, method=self.method, factors=start, cache="none")
         model.save(f"{here}/model")
         self.spark.createDataFrame([(float(model.fit),)], "fit double").coalesce(1).write.mode("overwrite").parquet(f"{self.folder}/fits/batch={batch_id}")
-        if last is not None:
-            remove(self.spark, self._at(last))
+        older = None if last is None else self.before(last)
+        if older is not None:
+            remove(self.spark, self._at(older))
 
 
 def warm_start(stream_cells: DataFrame, als: WarmStartALS, checkpoint: str) -> WarmStartALS:
